@@ -10,8 +10,10 @@ and is cut into fragments. The join runs in four steps, all exact:
    broadcast with a proven bound.
 2. *Candidates.* Each set posts its prefix in that order. In every posting group
    each set first meets one pivot only (linear, not all pairs).
-3. *Verification.* Candidate sets are cut into the order's fragments; each
-   fragment counts its partial overlap of a pair and the counts are summed.
+3. *Verification.* A pair's overlap is at most the sum, over hash cells, of the
+   lesser count of the two sets; pairs that this rules out go. The sets of the
+   others are cut into the order's fragments; each fragment counts its partial
+   overlap of a pair and the counts are summed.
 4. *Closing.* Verified links give components. Only pairs of sets in different
    components that share a prefix shingle and pass the length and position
    bounds can still link; those are generated by sorted ranges, verified the
@@ -43,6 +45,8 @@ LEAST = 32
 #: Rows of one shingle that one cell of the closing step holds.
 CELL_ROWS = 20_000
 FRAGMENTS = 8
+#: Cells of the per-set counts that bound an overlap before any set is sent.
+CELLS = 256
 FILTER_BITS = 23
 
 
@@ -58,6 +62,11 @@ def _order_key(h: np.ndarray, buckets: int) -> np.ndarray:
     return ((h >> _U(32)) % _U(buckets)) << _U(32) | (h & _U(0xFFFFFFFF))
 
 
+def _cells(s: np.ndarray) -> bytes | None:
+    n = np.bincount((s >> _U(40)).astype(np.int64) & (CELLS - 1), minlength=CELLS)
+    return n.astype(np.uint8).tobytes() if n.max() < 256 else None  # too large a set is never ruled out
+
+
 def _counts(buckets: int, k: int):
     def run(batches):
         for batch in batches:
@@ -71,9 +80,9 @@ def _counts(buckets: int, k: int):
                     low = h[by].astype(np.uint32)
                     cut = np.searchsorted(b[by], np.arange(buckets + 1))
                     rows = [(i, low[cut[i] : cut[i + 1]].tobytes()) for i in range(buckets) if cut[i] < cut[i + 1]]
-                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), pa.nulls(len(rows), pa.int64()), pa.nulls(len(rows), pa.int64()), pa.nulls(len(rows), pa.int64())], names=["bucket", "low", "doc_id", "sig", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(len(rows), pa.int64())] * 3, pa.nulls(len(rows), pa.binary())], names=["bucket", "low", "doc_id", "sig", "n", "cells"])
                 m = part.num_rows
-                yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary()), part.column(0).cast(pa.int64()), pa.array([_sig(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64())], names=["bucket", "low", "doc_id", "sig", "n"])
+                yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary()), part.column(0).cast(pa.int64()), pa.array([_sig(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([_cells(s) for s in sets], pa.binary())], names=["bucket", "low", "doc_id", "sig", "n", "cells"])
 
     return run
 
@@ -86,7 +95,7 @@ def _tally(least: int):
             if not own.all():
                 rest = batch.filter(pa.array(~own))
                 m = rest.num_rows
-                yield pa.RecordBatch.from_arrays([rest.column(2), rest.column(3), rest.column(4), pa.nulls(m, pa.int64()), pa.nulls(m, pa.int64())], names=["doc_id", "sig", "n", "token", "df"])
+                yield pa.RecordBatch.from_arrays([*rest.columns[2:6], *[pa.nulls(m, pa.int64())] * 2], names=["doc_id", "sig", "n", "cells", "token", "df"])
             for b, low in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 if b is not None:
                     held.setdefault(b, []).append(low)
@@ -97,7 +106,7 @@ def _tally(least: int):
             token = np.append(token, -1)  # the bucket's total, under a key that no shingle has
             df = np.append(df[often], df.sum())
             m = len(token)
-            yield pa.RecordBatch.from_arrays([*[pa.nulls(m, pa.int64())] * 3, pa.array(token), pa.array(df.astype(np.int64))], names=["doc_id", "sig", "n", "token", "df"])
+            yield pa.RecordBatch.from_arrays([*[pa.nulls(m, pa.int64())] * 3, pa.nulls(m, pa.binary()), pa.array(token), pa.array(df.astype(np.int64))], names=["doc_id", "sig", "n", "cells", "token", "df"])
 
     return run
 
@@ -239,21 +248,38 @@ def _closing(num: int, den: int):
     return run
 
 
+def _bounded(num: int, den: int):
+    """Pairs whose cell counts leave room for the overlap needed."""
+    def run(batches):
+        for batch in batches:
+            x, y = batch.column(6), batch.column(7)
+            na, nb = batch.column(2).to_numpy(), batch.column(3).to_numpy()
+            most = np.minimum(na, nb).astype(np.int64)
+            both = np.flatnonzero(np.asarray(x.is_valid()) & np.asarray(y.is_valid())) if batch.num_rows else np.zeros(0, int)
+            if len(both):
+                take = pa.array(both)
+                u, v = (np.frombuffer(b"".join(c.take(take).to_pylist()), np.uint8).reshape(-1, CELLS) for c in (x, y))
+                most[both] = np.minimum(u, v).sum(1)
+            keep = (num + den) * most >= num * (na + nb)
+            yield batch.select(["a", "b", "na", "nb", "ra", "rb"]).filter(pa.array(keep))
+
+    return run
+
+
 def _segments(order_bc, filter_bc, k: int):
-    """The sets that some candidate pair names, cut by fragments of the order."""
+    """The sets of the documents that the filter names, cut by fragments of the order."""
     def run(batches):
         order, bits = _Order(*order_bc.value), np.frombuffer(filter_bc.value, np.uint64)
         for batch in batches:
-            for part in slices(batch, "text"):
+            at = mix(batch.column(0).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
+            named = ((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1)).astype(bool)
+            for part in slices(batch.filter(pa.array(named)), "text"):
                 sig, frag, seg = [], [], []
-                for i, s in zip(part.column(0).to_pylist(), shingle_sets(*utf8(part.column(1)), k), strict=True):
-                    if i is None or not len(s):
-                        continue
-                    g = _sig(s)
-                    at = g & (1 << FILTER_BITS) - 1
-                    if not int(bits[at >> 6]) >> (at & 63) & 1:
+                for s in shingle_sets(*utf8(part.column(1)), k):
+                    if not len(s):
                         continue
                     f = np.where(order.rank(s) > 0, FRAGMENTS - 1, (s >> _U(61)).astype(np.int64) % (FRAGMENTS - 1))
+                    g = _sig(s)
                     for x in np.unique(f).tolist():
                         sig.append(g)
                         frag.append(x)
@@ -263,6 +289,13 @@ def _segments(order_bc, filter_bc, k: int):
     return run
 
 
+def _filter_words(batches):
+    """Places of ids in the filter: (word, bits)."""
+    for batch in batches:
+        at = mix(batch.column(0).to_numpy().view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
+        yield pa.RecordBatch.from_arrays([pa.array((at >> _U(6)).astype(np.int64)), pa.array((_U(1) << (at & _U(63))).view(np.int64))], names=["at", "bits"])
+
+
 def _partial_overlaps(batches):
     for batch in batches:
         x, y = batch.column(2).to_pylist(), batch.column(3).to_pylist()
@@ -280,10 +313,11 @@ class JaccardJoin:
         self.buckets = max(8, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
 
     def order(self) -> None:
-        counted = self.docs.mapInArrow(_counts(self.buckets, self.k), "bucket int, low binary, doc_id long, sig long, n long")
+        counted = self.docs.mapInArrow(_counts(self.buckets, self.k), "bucket int, low binary, doc_id long, sig long, n long, cells binary")
         dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod("doc_id", F.lit(self.buckets)).cast("int")))
-        told = materialize(dealt.mapInArrow(_tally(self.least), "doc_id long, sig long, n long, token long, df long"), "order")
+        told = materialize(dealt.mapInArrow(_tally(self.least), "doc_id long, sig long, n long, cells binary, token long, df long"), "order")
         self.members = told.where("sig is not null").select("doc_id", "sig", "n")
+        self.nodes = materialize(told.where("n > 0 and doc_id is not null").groupBy("sig").agg(F.first("n").alias("n"), F.min("doc_id").alias("rep"), F.first("cells").alias("cells")), "sets")
         total = told.where("token = -1").agg(F.sum("df")).first()[0] or 0
         most = max(self.least, -(-total // LISTED))
         listed = told.where((F.col("token") >= 0) & (F.col("df") >= most)).select("token", "df").toArrow()
@@ -313,14 +347,13 @@ class JaccardJoin:
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The links among candidate pairs (a, b, both, union)."""
-        sizes = self.members.where("n > 0").groupBy("sig").agg(F.first("n").alias("n"))
-        pairs = materialize(
-            pairs.join(sizes.select(F.col("sig").alias("a"), F.col("n").alias("na")), "a").join(sizes.select(F.col("sig").alias("b"), F.col("n").alias("nb")), "b").where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb")).select("a", "b", "na", "nb"), "pairs"
-        )
-        place = F.col("sig").bitwiseAND((1 << FILTER_BITS) - 1)
-        words = pairs.select(F.explode(F.array("a", "b")).alias("sig")).groupBy(F.shiftright(place, 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, cast(sig & 63 as int))")).alias("bits")).toArrow()
+        a, b = (self.nodes.withColumnsRenamed({"sig": x, "n": f"n{x}", "rep": f"r{x}", "cells": f"c{x}"}) for x in "ab")
+        pairs = pairs.join(a, "a").join(b, "b").where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb"))
+        pairs = pairs.select("a", "b", "na", "nb", "ra", "rb", "ca", "cb").mapInArrow(_bounded(self.num, self.den), "a long, b long, na long, nb long, ra long, rb long")
+        pairs = materialize(pairs, "pairs")
+        named = pairs.select(F.explode(F.array("ra", "rb")).alias("rep")).distinct().mapInArrow(_filter_words, "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
         bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
-        bits[words.column(0).to_numpy().astype(np.int64)] = words.column(1).to_numpy()
+        bits[named.column(0).to_numpy()] = named.column(1).to_numpy()
         named = self.spark.sparkContext.broadcast(bits.tobytes())
         segs = self.docs.mapInArrow(_segments(self.listed, named, self.k), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
         segs = materialize(segs, "segments")
@@ -328,7 +361,7 @@ class JaccardJoin:
         joined = left.join(segs.withColumnsRenamed({"sig": "b", "seg": "y"}), ["b", "frag"]).select("a", "b", "x", "y")
         part = joined.mapInArrow(_partial_overlaps, "a long, b long, part long")
         both = part.groupBy("a", "b").agg(F.sum("part").alias("both"))
-        links = both.join(pairs, ["a", "b"]).withColumn("union", F.col("na") + F.col("nb") - F.col("both"))
+        links = both.join(pairs.select("a", "b", "na", "nb"), ["a", "b"]).withColumn("union", F.col("na") + F.col("nb") - F.col("both"))
         return materialize(links.where(self.den * F.col("both") >= self.num * F.col("union")).select("a", "b", "both", "union"), "links")
 
     def run(self) -> DataFrame:
