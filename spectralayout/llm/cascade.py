@@ -174,7 +174,7 @@ class BloomCascade:
         # a shard's URLs are salted, its bits repeated for each salt: no task holds more than a part of a hot shard
         salts = 8
         left = base.withColumn("__salt", F.pmod(F.xxhash64(*[F.col(c) for c in keep]), F.lit(salts)))
-        right = self.table.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("long"))
+        right = self.table.withColumn("__salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
         return left.groupBy("__shard", "__salt").cogroup(right.groupBy("shard", "__salt")).applyInArrow(lambda l, r: _cogrouped(l, r, keep), schema)
 
 
