@@ -8,6 +8,8 @@ and is cut into fragments. The join runs in four steps, all exact:
    bucket. Shingles seen at least ``max(32, total / 2**20)`` times are listed
    with their counts: never more than ``2**20`` of them, so the list is
    broadcast with a proven bound.
+   The same pass tells each set how many of its shingles no other text has. An
+   overlap needs shared shingles, so only sets with enough of them go on.
 2. *Candidates.* Each set posts its prefix in that order. In every posting group
    each set first meets one pivot only (linear, not all pairs).
 3. *Verification.* A pair's overlap is at most the sum, over hash cells, of the
@@ -36,7 +38,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import star_components
 from ..storage import materialize
-from .textkernel import mix, shingle_sets, slices, utf8
+from .textkernel import SLICE_BYTES, mix, shingle_sets, slices, utf8
 
 _U = np.uint64
 #: Most frequent shingles that the order lists, and the least count of one.
@@ -48,6 +50,7 @@ FRAGMENTS = 8
 #: Cells of the per-set counts that bound an overlap before any set is sent.
 CELLS = 256
 FILTER_BITS = 23
+_NAMES = ["bucket", "low", "sizes", "slice", "place", "doc_id", "sig", "n", "cells"]
 
 
 def _sig(s: np.ndarray) -> int:
@@ -67,50 +70,91 @@ def _cells(s: np.ndarray) -> bytes | None:
     return n.astype(np.uint8).tobytes() if n.max() < 256 else None  # too large a set is never ruled out
 
 
+_COUNTED = "bucket int, low binary, sizes binary, slice long, place int, doc_id long, sig long, n long, cells binary"
+
+
 def _counts(buckets: int, k: int):
+    """Per slice of documents: its shingles by bucket (32 bits each, by document) and a row for each document."""
     def run(batches):
+        from pyspark import TaskContext
+
+        slice_id = TaskContext.get().partitionId() << 32
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", SLICE_BYTES):
+                slice_id += 1
                 sets = shingle_sets(*utf8(part.column(1)), k)
-                rows: list[tuple] = []
-                if sets and sum(map(len, sets)):
+                m = part.num_rows
+                if any(map(len, sets)):
                     h = np.concatenate(sets)
                     b = ((h >> _U(32)) % _U(buckets)).astype(np.int64)
                     by = np.argsort(b, kind="stable")
                     low = h[by].astype(np.uint32)
                     cut = np.searchsorted(b[by], np.arange(buckets + 1))
-                    rows = [(i, low[cut[i] : cut[i + 1]].tobytes()) for i in range(buckets) if cut[i] < cut[i + 1]]
-                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(len(rows), pa.int64())] * 3, pa.nulls(len(rows), pa.binary())], names=["bucket", "low", "doc_id", "sig", "n", "cells"])
-                m = part.num_rows
-                yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary()), part.column(0).cast(pa.int64()), pa.array([_sig(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([_cells(s) for s in sets], pa.binary())], names=["bucket", "low", "doc_id", "sig", "n", "cells"])
+                    doc = np.repeat(np.arange(m), [len(s) for s in sets])
+                    sizes = np.bincount(b * m + doc, minlength=buckets * m).reshape(buckets, m).astype(np.uint32)
+                    own = np.flatnonzero(np.diff(cut))
+                    r = len(own)
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(own.astype(np.int32)), pa.array([low[cut[i] : cut[i + 1]].tobytes() for i in own], pa.binary()), pa.array([sizes[i].tobytes() for i in own], pa.binary()), pa.array(np.full(r, slice_id)), pa.nulls(r, pa.int32()), *[pa.nulls(r, pa.int64())] * 3, pa.nulls(r, pa.binary())],
+                        names=_NAMES,
+                    )
+                yield pa.RecordBatch.from_arrays(
+                    [pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary()), pa.nulls(m, pa.binary()), pa.array(np.full(m, slice_id)), pa.array(np.arange(m, dtype=np.int32)), part.column(0).cast(pa.int64()), pa.array([_sig(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([_cells(s) for s in sets], pa.binary())],
+                    names=_NAMES,
+                )
 
     return run
 
 
+_TOLD = "slice long, place int, doc_id long, sig long, n long, cells binary, alone binary, token long, df long"
+
+
 def _tally(least: int):
+    """Counts of each bucket's shingles: the frequent ones, the bucket's total (token -1), and for each slice how many shingles of each document occur once."""
+    def rows(m, **cols):
+        kinds = {"slice": pa.int64(), "place": pa.int32(), "doc_id": pa.int64(), "sig": pa.int64(), "n": pa.int64(), "cells": pa.binary(), "alone": pa.binary(), "token": pa.int64(), "df": pa.int64()}
+        return pa.RecordBatch.from_arrays([cols.get(k) if k in cols else pa.nulls(m, t) for k, t in kinds.items()], names=list(kinds))
+
     def run(batches):
         held: dict[int, list] = {}
         for batch in batches:
-            own = np.array([v is not None for v in batch.column(0).to_pylist()], bool)
+            own = np.asarray(batch.column(0).is_valid()) if batch.num_rows else np.zeros(0, bool)
             if not own.all():
                 rest = batch.filter(pa.array(~own))
-                m = rest.num_rows
-                yield pa.RecordBatch.from_arrays([*rest.columns[2:6], *[pa.nulls(m, pa.int64())] * 2], names=["doc_id", "sig", "n", "cells", "token", "df"])
-            for b, low in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                if b is not None:
-                    held.setdefault(b, []).append(low)
+                yield rows(rest.num_rows, **{c: rest.column(rest.schema.get_field_index(c)) for c in ("slice", "place", "doc_id", "sig", "n", "cells")})
+            if own.any():
+                mine = batch.filter(pa.array(own))
+                for b, low, sizes, at in zip(*(mine.column(i).to_pylist() for i in range(4)), strict=True):
+                    held.setdefault(b, []).append((low, sizes, at))
         for b in list(held):
-            got, df = np.unique(np.frombuffer(b"".join(held.pop(b)), np.uint32), return_counts=True)
+            parts = held.pop(b)
+            all_ = np.frombuffer(b"".join(p[0] for p in parts), np.uint32)
+            got, back, df = np.unique(all_, return_inverse=True, return_counts=True)
             often = df >= least
-            token = (np.uint64(b) << _U(32) | got[often].astype(np.uint64)).view(np.int64)
-            token = np.append(token, -1)  # the bucket's total, under a key that no shingle has
-            df = np.append(df[often], df.sum())
-            m = len(token)
-            yield pa.RecordBatch.from_arrays([*[pa.nulls(m, pa.int64())] * 3, pa.nulls(m, pa.binary()), pa.array(token), pa.array(df.astype(np.int64))], names=["doc_id", "sig", "n", "cells", "token", "df"])
+            token = np.append((np.uint64(b) << _U(32) | got[often].astype(np.uint64)).view(np.int64), -1)
+            yield rows(len(token), token=pa.array(token), df=pa.array(np.append(df[often], df.sum()).astype(np.int64)))
+            once = np.concatenate([[0], np.cumsum(df[back] == 1)])
+            at, alone = 0, []
+            for low, sizes, _ in parts:
+                edge = at + np.concatenate([[0], np.cumsum(np.frombuffer(sizes, np.uint32))]).astype(np.int64)
+                alone.append(np.diff(once[edge]).astype(np.uint32).tobytes())
+                at += len(low) // 4
+            yield rows(len(parts), slice=pa.array([p[2] for p in parts], pa.int64()), alone=pa.array(alone, pa.binary()))
 
     return run
 
 
+def _summed(batches):
+    """Sums each slice's counts over its buckets: (slice, place, alone)."""
+    total: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            x = np.frombuffer(raw, np.uint32).astype(np.int64)
+            total[at] = total[at] + x if at in total else x
+    for at, x in total.items():
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), at)), pa.array(np.arange(len(x), dtype=np.int32)), pa.array(x)], names=["slice", "place", "alone"])
+
+
 class _Order:
     """The global order: rank 0 for unlisted shingles, else the count."""
 
@@ -130,12 +174,18 @@ class _Order:
         return out
 
 
-def _postings(order_bc, k: int, num: int, den: int):
+def _named(column, bits: np.ndarray) -> pa.Array:
+    """Whether the filter has an id; it never misses one."""
+    at = mix(column.fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
+    return pa.array(((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1)).astype(bool))
+
+
+def _postings(order_bc, filter_bc, k: int, num: int, den: int):
     def run(batches):
-        order = _Order(*order_bc.value)
+        order, bits = _Order(*order_bc.value), np.frombuffer(filter_bc.value, np.uint64)
         seen: set[int] = set()
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch.filter(_named(batch.column(0), bits)), "text"):
                 tok, sig, size, rest, share = [], [], [], [], []
                 sets = shingle_sets(*utf8(part.column(1)), k)
                 whole = order.rank(np.concatenate(sets)) if sets else None
@@ -271,9 +321,7 @@ def _segments(order_bc, filter_bc, k: int):
     def run(batches):
         order, bits = _Order(*order_bc.value), np.frombuffer(filter_bc.value, np.uint64)
         for batch in batches:
-            at = mix(batch.column(0).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
-            named = ((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1)).astype(bool)
-            for part in slices(batch.filter(pa.array(named)), "text"):
+            for part in slices(batch.filter(_named(batch.column(0), bits)), "text"):
                 sig, frag, seg = [], [], []
                 for s in shingle_sets(*utf8(part.column(1)), k):
                     if not len(s):
@@ -313,11 +361,15 @@ class JaccardJoin:
         self.buckets = max(8, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
 
     def order(self) -> None:
-        counted = self.docs.mapInArrow(_counts(self.buckets, self.k), "bucket int, low binary, doc_id long, sig long, n long, cells binary")
-        dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod("doc_id", F.lit(self.buckets)).cast("int")))
-        told = materialize(dealt.mapInArrow(_tally(self.least), "doc_id long, sig long, n long, cells binary, token long, df long"), "order")
+        counted = self.docs.mapInArrow(_counts(self.buckets, self.k), _COUNTED)
+        dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod("slice", F.lit(self.buckets)).cast("int")))
+        told = materialize(dealt.mapInArrow(_tally(self.least), _TOLD), "order")
         self.members = told.where("sig is not null").select("doc_id", "sig", "n")
-        self.nodes = materialize(told.where("n > 0 and doc_id is not null").groupBy("sig").agg(F.first("n").alias("n"), F.min("doc_id").alias("rep"), F.first("cells").alias("cells")), "sets")
+        alone = told.where("alone is not null").select("slice", "alone").repartition("slice").mapInArrow(_summed, "slice long, place int, alone long")
+        # a set with few shared shingles can reach the threshold with none; copies share all of theirs
+        own = told.where("n > 0 and doc_id is not null").select("slice", "place", "doc_id", "sig", "n", "cells").join(alone, ["slice", "place"])
+        linked = (self.num + self.den) * (F.col("n") - F.col("alone")) >= self.num * (F.col("n") + F.ceil(F.col("n") * self.num / self.den))
+        self.nodes = materialize(own.where(linked).groupBy("sig").agg(F.first("n").alias("n"), F.min("doc_id").alias("rep"), F.first("cells").alias("cells"), F.first("alone").alias("alone")), "sets")
         total = told.where("token = -1").agg(F.sum("df")).first()[0] or 0
         most = max(self.least, -(-total // LISTED))
         listed = told.where((F.col("token") >= 0) & (F.col("df") >= most)).select("token", "df").toArrow()
@@ -326,12 +378,23 @@ class JaccardJoin:
         self.listed = self.spark.sparkContext.broadcast((tokens[by].tobytes(), df[by].tobytes(), self.buckets))
 
     def candidates(self) -> DataFrame:
-        posts = self.docs.mapInArrow(_postings(self.listed, self.k, self.num, self.den), "token long, sig long, n int, rest int, share int")
-        live = posts.repartition("token").sortWithinPartitions("token", F.desc("share"), "sig").mapInArrow(_pivots, _LIVE)
+        named = self._filter(self.nodes.select("rep"))
+        schema = "token long, sig long, n int, rest int, share int"
+        posts = self.docs.mapInArrow(_postings(self.listed, named, self.k, self.num, self.den), schema)
+        # an overlap is at most what a set shares with any text
+        posts = posts.join(self.nodes.select("sig", (F.col("n") - F.col("alone")).cast("int").alias("shared")), "sig").withColumn("rest", F.least("rest", "shared")).drop("shared")
+        live = posts.select("token", "sig", "n", "rest", "share").repartition("token").sortWithinPartitions("token", F.desc("share"), "sig").mapInArrow(_pivots, _LIVE)
         self.live = materialize(live, "postings")
         enough = self._can_link("n", "rest", "pn", "pr")
         return self.live.where("sig <> pivot").where(enough).select(F.least("sig", "pivot").alias("a"), F.greatest("sig", "pivot").alias("b")).distinct()
 
+    def _filter(self, reps: DataFrame):
+        """A bit filter of fixed size over document ids, to leave texts untouched that no later step needs; false hits cost time only."""
+        rows = reps.mapInArrow(_filter_words, "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
+        bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
+        bits[rows.column(0).to_numpy()] = rows.column(1).to_numpy()
+        return self.spark.sparkContext.broadcast(bits.tobytes())
+
     def _can_link(self, n: str, rest: str, m: str, more: str):
         """Length and position bounds of two sets that share a prefix shingle."""
         return (self.den * F.least(n, m) >= self.num * F.greatest(n, m)) & ((self.num + self.den) * F.least(rest, more) >= self.num * (F.col(n) + F.col(m)))
@@ -347,14 +410,11 @@ class JaccardJoin:
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The links among candidate pairs (a, b, both, union)."""
-        a, b = (self.nodes.withColumnsRenamed({"sig": x, "n": f"n{x}", "rep": f"r{x}", "cells": f"c{x}"}) for x in "ab")
+        a, b = (self.nodes.drop("alone").withColumnsRenamed({"sig": x, "n": f"n{x}", "rep": f"r{x}", "cells": f"c{x}"}) for x in "ab")
         pairs = pairs.join(a, "a").join(b, "b").where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb"))
         pairs = pairs.select("a", "b", "na", "nb", "ra", "rb", "ca", "cb").mapInArrow(_bounded(self.num, self.den), "a long, b long, na long, nb long, ra long, rb long")
         pairs = materialize(pairs, "pairs")
-        named = pairs.select(F.explode(F.array("ra", "rb")).alias("rep")).distinct().mapInArrow(_filter_words, "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
-        bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
-        bits[named.column(0).to_numpy()] = named.column(1).to_numpy()
-        named = self.spark.sparkContext.broadcast(bits.tobytes())
+        named = self._filter(pairs.select(F.explode(F.array("ra", "rb")).alias("rep")).distinct())
         segs = self.docs.mapInArrow(_segments(self.listed, named, self.k), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
         segs = materialize(segs, "segments")
         left = pairs.select("a", "b").join(segs.withColumnsRenamed({"sig": "a", "seg": "x"}), "a")
