@@ -63,7 +63,11 @@ def _norm(x: np.ndarray) -> np.ndarray:
 
 def cosines(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Row by row, summed in component order, so that equal vectors get equal bits wherever they stand."""
-    return np.add.reduce((a * b).T.copy(), axis=0) / (_norm(a) * _norm(b))
+    return _dots(a, b) / (_norm(a) * _norm(b))
+
+
+def _dots(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return np.add.reduce((a * b).T.copy(), axis=0)
 
 
 def _arrays(batch: pa.RecordBatch) -> dict[int, tuple[np.ndarray, np.ndarray]]:
@@ -97,7 +101,8 @@ def _search(queries_bc, k: int, seed: int):
                 if dim not in state:
                     continue
                 s, (qid, q) = state[dim], queries[dim]
-                code, fix = encode(x / _norm(x)[:, None], s["turn"])
+                norm = _norm(x)
+                code, fix = encode(x / norm[:, None], s["turn"])
                 bits = s["turn"].shape[0]
                 err = bound(fix, bits)
                 for at in range(0, len(ids), 4096):
@@ -113,7 +118,7 @@ def _search(queries_bc, k: int, seed: int):
                         i, j = np.nonzero((guess + err[part] >= limit[:, None]) & np.isfinite(guess))
                         if not len(i):
                             continue
-                        score = cosines(q[own][i], x[part][j])
+                        score = _dots(q[own][i], x[part][j]) / (s["norm"][own][i] * norm[part][j])
                         cut = np.searchsorted(i, np.arange(len(floor) + 1))
                         for n in range(len(floor)):
                             if cut[n] < cut[n + 1]:
