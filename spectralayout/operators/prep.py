@@ -55,8 +55,9 @@ def simple_edges(raw: DataFrame, src: str = "src", dst: str = "dst") -> DataFram
     bad = F.col("src").isNull() | F.col("dst").isNull()
     if "length" in e.columns:
         bad = bad | F.coalesce(F.col("length") <= 0, F.lit(True))
-    e = e.withColumn("src", F.when(bad, F.raise_error("null key or length below 1")).otherwise(F.col("src")))
-    return dedupe(undirect(drop_loops(e)))
+    # one condition with the loop filter: a comparison with null would drop the row before any later check sees it
+    e = e.where(F.when(bad, F.raise_error("null key or length below 1").cast("boolean")).otherwise(F.col("src") != F.col("dst")))
+    return dedupe(undirect(e))
 
 
 def relabel(e: DataFrame, order: str = "orig") -> tuple[DataFrame, DataFrame]:
