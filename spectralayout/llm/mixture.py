@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..storage import materialize
-from .textkernel import SPACED, count_words, mix, slices, utf8
+from .textkernel import SPACED, count_words, mix, slices, trimmed, utf8
 
 MOST_SOURCES = 1_000_000
 MOST_EPOCHS = 3
@@ -91,7 +91,7 @@ def mix_sources(docs: DataFrame, source: str = "source", text: str = "text", doc
     def annotated(cols: list[str]) -> DataFrame:
         fields = [base.schema[c] for c in cols]
         need = list(dict.fromkeys([*cols, "__mix_id", "__mix_text"]))
-        return base.select(*need).mapInArrow(_annotated(cols, seed, buckets), T.StructType([T.StructField(f.name, f.dataType) for f in fields] + own))
+        return base.select(*need).mapInArrow(trimmed(_annotated(cols, seed, buckets)), T.StructType([T.StructField(f.name, f.dataType) for f in fields] + own))
 
     sums = materialize(annotated(["__mix_source"]).groupBy("__mix_source", "__bucket").agg(F.sum("__size").alias("size")), "mix-sums")
     totals = sums.groupBy("__mix_source").agg(F.sum("size").alias("size")).limit(MOST_SOURCES + 1).collect()

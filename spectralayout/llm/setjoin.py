@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import star_components
 from ..storage import materialize
-from .textkernel import SLICE_BYTES, mix, shingle_sets, slices, utf8
+from .textkernel import mix, shingle_sets, slices, trimmed, utf8
 
 _U = np.uint64
 #: Most frequent shingles that the order lists, and the least count of one.
@@ -47,6 +47,8 @@ LEAST = 32
 #: Rows of one shingle that one cell of the closing step holds.
 CELL_ROWS = 20_000
 FRAGMENTS = 8
+#: Text bytes of one slice whose shingles are counted together: a slice makes a row for each bucket.
+COUNTED_BYTES = 2_000_000
 #: Cells of the per-set counts that bound an overlap before any set is sent.
 CELLS = 256
 FILTER_BITS = 23
@@ -80,7 +82,7 @@ def _counts(buckets: int, k: int):
 
         slice_id = TaskContext.get().partitionId() << 32
         for batch in batches:
-            for part in slices(batch, "text", SLICE_BYTES):
+            for part in slices(batch, "text", COUNTED_BYTES):
                 slice_id += 1
                 sets = shingle_sets(*utf8(part.column(1)), k)
                 m = part.num_rows
@@ -361,11 +363,11 @@ class JaccardJoin:
         self.buckets = max(8, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
 
     def order(self) -> None:
-        counted = self.docs.mapInArrow(_counts(self.buckets, self.k), _COUNTED)
+        counted = self.docs.mapInArrow(trimmed(_counts(self.buckets, self.k)), _COUNTED)
         dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod("slice", F.lit(self.buckets)).cast("int")))
-        told = materialize(dealt.mapInArrow(_tally(self.least), _TOLD), "order")
+        told = materialize(dealt.mapInArrow(trimmed(_tally(self.least)), _TOLD), "order")
         self.members = told.where("sig is not null").select("doc_id", "sig", "n")
-        alone = told.where("alone is not null").select("slice", "alone").repartition("slice").mapInArrow(_summed, "slice long, place int, alone long")
+        alone = told.where("alone is not null").select("slice", "alone").repartition("slice").mapInArrow(trimmed(_summed), "slice long, place int, alone long")
         # a set with few shared shingles can reach the threshold with none; copies share all of theirs
         own = told.where("n > 0 and doc_id is not null").select("slice", "place", "doc_id", "sig", "n", "cells").join(alone, ["slice", "place"])
         linked = (self.num + self.den) * (F.col("n") - F.col("alone")) >= self.num * (F.col("n") + F.ceil(F.col("n") * self.num / self.den))
@@ -380,17 +382,17 @@ class JaccardJoin:
     def candidates(self) -> DataFrame:
         named = self._filter(self.nodes.select("rep"))
         schema = "token long, sig long, n int, rest int, share int"
-        posts = self.docs.mapInArrow(_postings(self.listed, named, self.k, self.num, self.den), schema)
+        posts = self.docs.mapInArrow(trimmed(_postings(self.listed, named, self.k, self.num, self.den)), schema)
         # an overlap is at most what a set shares with any text
         posts = posts.join(self.nodes.select("sig", (F.col("n") - F.col("alone")).cast("int").alias("shared")), "sig").withColumn("rest", F.least("rest", "shared")).drop("shared")
-        live = posts.select("token", "sig", "n", "rest", "share").repartition("token").sortWithinPartitions("token", F.desc("share"), "sig").mapInArrow(_pivots, _LIVE)
+        live = posts.select("token", "sig", "n", "rest", "share").repartition("token").sortWithinPartitions("token", F.desc("share"), "sig").mapInArrow(trimmed(_pivots), _LIVE)
         self.live = materialize(live, "postings")
         enough = self._can_link("n", "rest", "pn", "pr")
         return self.live.where("sig <> pivot").where(enough).select(F.least("sig", "pivot").alias("a"), F.greatest("sig", "pivot").alias("b")).distinct()
 
     def _filter(self, reps: DataFrame):
         """A bit filter of fixed size over document ids, to leave texts untouched that no later step needs; false hits cost time only."""
-        rows = reps.mapInArrow(_filter_words, "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
+        rows = reps.mapInArrow(trimmed(_filter_words), "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
         bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
         bits[rows.column(0).to_numpy()] = rows.column(1).to_numpy()
         return self.spark.sparkContext.broadcast(bits.tobytes())
@@ -406,20 +408,20 @@ class JaccardJoin:
         cells = open_.select("token", F.ceil(F.col("rows") / self.cell_rows).cast("int").alias("s"))
         dealt = mixed.join(cells, "token").withColumn("side", F.pmod(F.xxhash64("sig"), F.col("s")).cast("int")).withColumn("t", F.explode(F.sequence(F.lit(0), F.col("s") - 1)))
         dealt = dealt.withColumn("cell", F.least("side", "t") * F.col("s") + F.greatest("side", "t")).select("token", "cell", "side", "sig", "n", "rest", "comp")
-        return dealt.repartition("token", "cell").sortWithinPartitions("token", "cell", "n", "sig").mapInArrow(_closing(self.num, self.den), "a long, b long").distinct()
+        return dealt.repartition("token", "cell").sortWithinPartitions("token", "cell", "n", "sig").mapInArrow(trimmed(_closing(self.num, self.den)), "a long, b long").distinct()
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The links among candidate pairs (a, b, both, union)."""
         a, b = (self.nodes.drop("alone").withColumnsRenamed({"sig": x, "n": f"n{x}", "rep": f"r{x}", "cells": f"c{x}"}) for x in "ab")
         pairs = pairs.join(a, "a").join(b, "b").where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb"))
-        pairs = pairs.select("a", "b", "na", "nb", "ra", "rb", "ca", "cb").mapInArrow(_bounded(self.num, self.den), "a long, b long, na long, nb long, ra long, rb long")
+        pairs = pairs.select("a", "b", "na", "nb", "ra", "rb", "ca", "cb").mapInArrow(trimmed(_bounded(self.num, self.den)), "a long, b long, na long, nb long, ra long, rb long")
         pairs = materialize(pairs, "pairs")
         named = self._filter(pairs.select(F.explode(F.array("ra", "rb")).alias("rep")).distinct())
-        segs = self.docs.mapInArrow(_segments(self.listed, named, self.k), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
+        segs = self.docs.mapInArrow(trimmed(_segments(self.listed, named, self.k)), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
         segs = materialize(segs, "segments")
         left = pairs.select("a", "b").join(segs.withColumnsRenamed({"sig": "a", "seg": "x"}), "a")
         joined = left.join(segs.withColumnsRenamed({"sig": "b", "seg": "y"}), ["b", "frag"]).select("a", "b", "x", "y")
-        part = joined.mapInArrow(_partial_overlaps, "a long, b long, part long")
+        part = joined.mapInArrow(trimmed(_partial_overlaps), "a long, b long, part long")
         both = part.groupBy("a", "b").agg(F.sum("part").alias("both"))
         links = both.join(pairs.select("a", "b", "na", "nb"), ["a", "b"]).withColumn("union", F.col("na") + F.col("nb") - F.col("both"))
         return materialize(links.where(self.den * F.col("both") >= self.num * F.col("union")).select("a", "b", "both", "union"), "links")

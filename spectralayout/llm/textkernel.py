@@ -9,13 +9,15 @@ large an Arrow batch is; one longer text is hashed in pieces cut between words.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+import functools
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 2_000_000
+SLICE_BYTES = 500_000
 
 _U = np.uint64
 LOWER = np.arange(256, dtype=np.uint8)
@@ -73,6 +75,26 @@ def slices(batch: pa.RecordBatch, text: str, most: int = SLICE_BYTES) -> Iterato
         at = to
 
 
+def _trim() -> None:
+    """Give freed pages back to the system; where the C library has no such call, nothing happens."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def trimmed(run: Callable) -> Callable:
+    """``run`` for ``mapInArrow``, with memory given back when a task ends: workers live on into the next stage."""
+    @functools.wraps(run)
+    def outer(batches):
+        try:
+            yield from run(batches)
+        finally:
+            _trim()
+
+    return outer
+
+
 def word_hashes(data: np.ndarray, offs: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hashes of the words (A-Z as a-z) of all documents in order, and each document's word count."""
     n = len(data)

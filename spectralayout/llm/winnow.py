@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .textkernel import ALNUM, grams, mix, slices, utf8, word_hashes
+from .textkernel import ALNUM, grams, mix, slices, trimmed, utf8, word_hashes
 
 _U = np.uint64
 WINDOW = 10
@@ -140,7 +140,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text:
     for b in range(blocks):
         block = tests if blocks == 1 else tests.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == b)
         index = docs.sparkSession.sparkContext.broadcast(_index([tuple(r) for r in block.collect()]))
-        passes.append(base.mapInArrow(_search(index, cols), schema))
+        passes.append(base.mapInArrow(trimmed(_search(index, cols)), schema))
     if blocks == 1:
         return passes[0]
     found = passes[0]
