@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .labelled import training_rows
-from .textkernel import ALNUM, slices, utf8, word_hashes
+from .textkernel import ALNUM, bounded_batches, carried, slices, utf8, word_hashes
 
 BITS = 18
 FACTORS = 4
@@ -119,14 +119,14 @@ def fit(place: np.ndarray, doc: np.ndarray, y: np.ndarray, factors: int = FACTOR
     return FactorizationMachine(float(b), known, w, v)
 
 
-def _score(model_bc, keep: list[str]):
+def _score(model_bc, keep: list[str], text: str):
     def run(batches):
         model = model_bc.value
         index = np.full(1 << BITS, -1, np.int64)
         index[model.known] = np.arange(len(model.known))
         for batch in batches:
-            for part in slices(batch, "__text"):
-                words, counts = word_hashes(*utf8(part.column(part.schema.get_field_index("__text"))), ALNUM)
+            for part in slices(batch, text):
+                words, counts = word_hashes(*utf8(part.column(part.schema.get_field_index(text))), ALNUM)
                 at = index[(words >> np.uint64(64 - BITS)).astype(np.int64)]
                 there = np.flatnonzero(at >= 0)
                 doc = np.searchsorted(np.cumsum(counts), there, side="right")
@@ -145,6 +145,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", modul
                 edge = np.searchsorted(doc, np.arange(part.num_rows + 1))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.ListArray.from_arrays(pa.array(edge.astype(np.int32)), pa.array(place.astype(np.int32)))], names=["id", "y", "places"])
 
+    bounded_batches(docs.sparkSession)
     rows = training_rows(docs, labels, label, modulus, remainder, most).mapInArrow(featured, "id long, y int, places array<int>").toArrow().combine_chunks().sort_by("id")
     if not rows.num_rows:
         return fit(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
@@ -155,6 +156,6 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", modul
 
 def score_toxicity(docs: DataFrame, model: FactorizationMachine, keep: list[str], text: str = "text") -> DataFrame:
     """``keep`` columns and ``toxic_score``."""
-    base = docs.select(*keep, F.col(text).cast("string").alias("__text"))
+    base, own_text = carried(docs, keep, text)
     bc = docs.sparkSession.sparkContext.broadcast(model)
-    return base.mapInArrow(_score(bc, keep), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField("toxic_score", T.DoubleType())]))
+    return base.mapInArrow(_score(bc, keep, own_text), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField("toxic_score", T.DoubleType())]))

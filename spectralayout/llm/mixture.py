@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..storage import materialize
-from .textkernel import SPACED, count_words, mix, slices, trimmed, utf8
+from .textkernel import SPACED, bounded_batches, count_words, mix, slices, trimmed, utf8
 
 MOST_SOURCES = 1_000_000
 MOST_EPOCHS = 3
@@ -46,11 +46,11 @@ def _letter_share(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
     return per_doc(_LETTERS) / np.maximum(per_doc(SPACED), 1)
 
 
-def _annotated(keep: list[str], seed: int, buckets: int):
+def _annotated(keep: list[str], text: str, seed: int, buckets: int):
     def run(batches):
         for batch in batches:
-            for part in slices(batch, "__mix_text"):
-                data, offs = utf8(part.column(part.schema.get_field_index("__mix_text")))
+            for part in slices(batch, text):
+                data, offs = utf8(part.column(part.schema.get_field_index(text)))
                 ids = part.column(part.schema.get_field_index("__mix_id")).fill_null(-1).to_numpy(zero_copy_only=False)
                 weight = 0.05 + 0.95 * _letter_share(data, offs)
                 u = ((mix(ids.astype(np.int64).view(np.uint64) ^ np.uint64(seed)) >> np.uint64(11)).astype(np.float64) + 0.5) / 2.0**53
@@ -84,14 +84,16 @@ def source_targets(sizes: list[tuple[str | None, int]], most: float = MOST_EPOCH
 def mix_sources(docs: DataFrame, source: str = "source", text: str = "text", doc_id: str = "doc_id", keep: list[str] | None = None, seed: int = SEED, buckets: int = BUCKETS) -> DataFrame:
     """The documents (columns ``keep``, all by default) with ``mix_size``, ``mix_source_size``, ``mix_target`` and ``mix_taken``."""
     spark = docs.sparkSession
+    bounded_batches(spark)
     keep = docs.columns if keep is None else keep
     base = docs.withColumns({"__mix_text": F.col(text).cast("string"), "__mix_id": F.col(doc_id).cast("long"), "__mix_source": F.col(source).cast("string")})
     own = [T.StructField("__size", T.LongType()), T.StructField("__key", T.DoubleType()), T.StructField("__bucket", T.IntegerType())]
 
     def annotated(cols: list[str]) -> DataFrame:
         fields = [base.schema[c] for c in cols]
-        need = list(dict.fromkeys([*cols, "__mix_id", "__mix_text"]))
-        return base.select(*need).mapInArrow(trimmed(_annotated(cols, seed, buckets)), T.StructType([T.StructField(f.name, f.dataType) for f in fields] + own))
+        once = text if text in cols and isinstance(base.schema[text].dataType, T.StringType) else "__mix_text"
+        need = list(dict.fromkeys([*cols, "__mix_id", once]))
+        return base.select(*need).mapInArrow(trimmed(_annotated(cols, once, seed, buckets)), T.StructType([T.StructField(f.name, f.dataType) for f in fields] + own))
 
     sums = materialize(annotated(["__mix_source"]).groupBy("__mix_source", "__bucket").agg(F.sum("__size").alias("size")), "mix-sums")
     totals = sums.groupBy("__mix_source").agg(F.sum("size").alias("size")).limit(MOST_SOURCES + 1).collect()

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .textkernel import SPACED, count_words, slices, utf8
+from .textkernel import SPACED, bounded_batches, count_words, slices, utf8
 
 #: Where the public vocabularies lie on every machine; a parameter everywhere.
 TOKENIZERS = "/opt/tokenizers"
@@ -80,6 +80,7 @@ def _tokens(text: str | None, encoder, known: dict[str, int]) -> int:
 def signed_totals(changes: DataFrame, versions: tuple[str, ...] = VERSIONS, folder: str = TOKENIZERS) -> DataFrame:
     """Totals of a batch of changes: columns source, lang, text, sign (+1 or -1; a revision is a -1 and a +1 row)."""
     base = changes.select(F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"), F.col("sign").cast("long").alias("sign"))
+    bounded_batches(changes.sparkSession)
     counted = base.mapInArrow(_counted(versions, folder), "source string, lang string, tokenizer string, sign long, n long")
     return counted.groupBy("source", "lang", "tokenizer").agg(F.sum("sign").alias("docs"), F.sum(F.col("sign") * F.col("n")).alias("tokens"))
 

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .labelled import training_rows
-from .textkernel import SPACED, slices, trimmed, utf8, word_hashes
+from .textkernel import SPACED, carried, slices, trimmed, utf8, word_hashes
 
 #: Labelled rows that a fit may use.
 MOST_ROWS = 20_000
@@ -104,8 +104,8 @@ def _with_statistics(keep: list[str], text: str):
 
 def with_statistics(df: DataFrame, keep: list[str], text: str = "text") -> DataFrame:
     """``keep`` columns and a column ``__s_<name>`` for each statistic."""
-    base = df.select(*keep, F.col(text).cast("string").alias("__text"))
-    return base.mapInArrow(trimmed(_with_statistics(keep, "__text")), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField(f"__s_{s}", T.DoubleType()) for s in STATS]))
+    base, own = carried(df, keep, text)
+    return base.mapInArrow(trimmed(_with_statistics(keep, own)), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField(f"__s_{s}", T.DoubleType()) for s in STATS]))
 
 
 Rule = tuple[tuple[int, bool, float], ...]  # (statistic, whether at most, threshold) of each condition

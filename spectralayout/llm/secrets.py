@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkernel import slices, utf8
+from .textkernel import bounded_batches, slices, utf8
 
 KINDS = ("assign", "access", "hex", "github", "npm")
 ASSIGN_WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
@@ -112,6 +112,7 @@ def _scan(batches):
 def scan(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """(doc_id, spans): an array of (kind, start, stop), by start and then kind."""
     base = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+    bounded_batches(docs.sparkSession)
     return base.mapInArrow(_scan, "doc_id long, spans array<struct<kind: string, start: long, stop: long>>")
 
 

@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import star_components
 from ..storage import materialize
-from .textkernel import mix, shingle_sets, slices, trimmed, utf8
+from .textkernel import bounded_batches, mix, shingle_sets, slices, trimmed, utf8
 
 _U = np.uint64
 #: Most frequent shingles that the order lists, and the least count of one.
@@ -359,6 +359,7 @@ class JaccardJoin:
     def __init__(self, docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, least: int = LEAST, cell_rows: int = CELL_ROWS):
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
         self.spark: SparkSession = docs.sparkSession
+        bounded_batches(self.spark)
         self.k, self.num, self.den, self.least, self.cell_rows = k, num, den, least, cell_rows
         self.buckets = max(8, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
 

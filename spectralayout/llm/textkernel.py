@@ -16,8 +16,14 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 SLICE_BYTES = 500_000
+#: Bytes that Spark sends to a worker at a time.
+BATCH_BYTES = 4 << 20
+_BATCH = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 _U = np.uint64
 LOWER = np.arange(256, dtype=np.uint8)
@@ -63,6 +69,23 @@ def utf8(column) -> tuple[np.ndarray, np.ndarray]:
     return raw[offs[0] : offs[-1]], offs - offs[0]
 
 
+def bounded_batches(spark: SparkSession) -> None:
+    """Lower the session's limit on Arrow batches to ``BATCH_BYTES``; a lower one of the caller's stays.
+
+    Spark's own limits (10,000 rows, 64 MB) have a task hold some hundred MB on both sides of the pipe.
+    """
+    if int(spark.conf.get(_BATCH).rstrip("b")) > BATCH_BYTES:
+        spark.conf.set(_BATCH, str(BATCH_BYTES))
+
+
+def carried(df: DataFrame, keep: list[str], text: str) -> tuple[DataFrame, str]:
+    """The rows that a kernel needs and the name of their text, which is sent once even where it is kept."""
+    bounded_batches(df.sparkSession)
+    if text in keep and isinstance(df.schema[text].dataType, StringType):
+        return df.select(*keep), text
+    return df.select(*keep, F.col(text).cast("string").alias("__text")), "__text"
+
+
 def slices(batch: pa.RecordBatch, text: str, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows with about ``most`` bytes of text each."""
     if not batch.num_rows:

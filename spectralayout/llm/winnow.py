@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .textkernel import ALNUM, grams, mix, slices, trimmed, utf8, word_hashes
+from .textkernel import ALNUM, carried, grams, mix, slices, trimmed, utf8, word_hashes
 
 _U = np.uint64
 WINDOW = 10
@@ -81,15 +81,15 @@ def _index(items: list[tuple[str, str]]) -> tuple:
     return np.concatenate([*prints, np.zeros(0, np.uint64)]), dict(windows), {k: dict(v) for k, v in short.items()}
 
 
-def _search(index_bc, keep: list[str]):
+def _search(index_bc, keep: list[str], text: str):
     def run(batches):
         prints, windows, short = index_bc.value
         table = {WINDOW: windows} | short
         prints = _Lookup(prints)
         looks = {k: _Lookup(np.fromiter(v, np.uint64, len(v))) for k, v in table.items()}
         for batch in batches:
-            for part in slices(batch, "__text"):
-                words, counts = word_hashes(*utf8(part.column(part.schema.get_field_index("__text"))), ALNUM)
+            for part in slices(batch, text):
+                words, counts = word_hashes(*utf8(part.column(part.schema.get_field_index(text))), ALNUM)
                 ends = np.cumsum(counts)
                 found: dict[int, list] = defaultdict(list)
                 for k, look in looks.items():
@@ -131,7 +131,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text:
     tests = benchmark.select(F.col(item).cast("string").alias("item"), F.col(item_text).cast("string").alias("text")).where("item is not null and text is not null")
     size = tests.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
     blocks = max(1, -(-size // block_bytes))
-    base = docs.select(*keep, F.col(text).cast("string").alias("__text"))
+    base, own_text = carried(docs, keep, text)
     if blocks > 1:
         base = base.withColumn("__row", F.monotonically_increasing_id())
     cols = keep + ["__row"] * (blocks > 1)
@@ -140,7 +140,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text:
     for b in range(blocks):
         block = tests if blocks == 1 else tests.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == b)
         index = docs.sparkSession.sparkContext.broadcast(_index([tuple(r) for r in block.collect()]))
-        passes.append(base.mapInArrow(trimmed(_search(index, cols)), schema))
+        passes.append(base.mapInArrow(trimmed(_search(index, cols, own_text)), schema))
     if blocks == 1:
         return passes[0]
     found = passes[0]
