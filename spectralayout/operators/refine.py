@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -81,3 +82,113 @@ def rounds_to(csr: Csr, x: np.ndarray, residual: float, most: int = 20_000) -> i
             return k
         x = 0.5 * (x + ax / d)
     return most
+
+
+def _float_gram(df: DataFrame, column: str, weight: str, lead: bool) -> np.ndarray:
+    """The weighted Gram matrix of an array column of doubles; as few numbers as its width squared reach the driver."""
+    def run(batches):
+        total = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            x = batch.column(0).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+            if lead:
+                x = np.concatenate([np.ones((len(x), 1)), x], 1)
+            part = x.T @ (x * batch.column(1).to_numpy(zero_copy_only=False).astype(float)[:, None])
+            total = part if total is None else total + part
+        if total is not None:
+            i, j = np.indices(total.shape)
+            yield pa.RecordBatch.from_arrays([pa.array(i.ravel()), pa.array(j.ravel()), pa.array(total.ravel())], names=["i", "j", "part"])
+
+    rows = df.select(column, weight).mapInArrow(run, "i long, j long, part double").groupBy("i", "j").agg(F.sum("part")).collect()
+    out = np.zeros((1 + max(r[0] for r in rows),) * 2)
+    for i, j, v in rows:
+        out[i, j] = v
+    return out
+
+
+def _array(parts: list):
+    return F.array(*parts)
+
+
+def lobpcg(g: Graph, coords: DataFrame, rounds: int = 10) -> tuple[DataFrame, list[tuple[float, float]]]:
+    """Block-preconditioned eigensolver (preconditioner D inverse) from a layout: (coords, eigenvalues after each round).
+
+    A round joins the arcs once for the residual and once for the Gram matrix of
+    [axes, residuals, last steps]; the small problem is solved on the driver.
+    Directions that the others span to rounding are left out.
+    """
+    deg = g.vertices.select("vid", "deg")
+    total = float(deg.agg(F.sum("deg")).first()[0])
+    state, history = coords.select("vid", _array([F.col(a).cast("double") for a in _AXES]).alias("x"), F.array().cast("array<double>").alias("p")), []
+    mu = None
+    for _ in range(rounds + 1):
+        far = state.select(F.col("vid").alias("dst"), F.col("x").alias("n"))
+        near = arcs(g.edges).select("src", "dst", "affinity").join(far, "dst").groupBy(F.col("src").alias("vid")).agg(*[(F.sum(F.col("affinity") * F.col("n")[k]) / F.sum("affinity")).alias(f"m{k}") for k in range(2)])
+        if mu is None:
+            basis = state.select("vid", F.col("x").alias("s"))
+        else:
+            r = _array([F.col("x")[k] * (1 - mu[k]) - F.col(f"m{k}") for k in range(2)])
+            basis = state.join(near, "vid").select("vid", F.concat("x", r, "p").alias("s"))
+        basis = materialize(basis, "block")
+        md = _float_gram(basis.join(deg, "vid"), "s", "deg", True)
+        ends = g.edges.select("src", "dst", "affinity").join(basis.select(F.col("vid").alias("src"), F.col("s").alias("a")), "src").join(basis.select(F.col("vid").alias("dst"), F.col("s").alias("b")), "dst")
+        w = _float_gram(ends.select(F.zip_with("a", "b", lambda a, b: a - b).alias("s"), "affinity"), "s", "affinity", False)
+        inner = md[1:, 1:] - np.outer(md[0, 1:], md[0, 1:]) / total
+        size = np.sqrt(np.maximum(np.diag(inner), 1e-300))
+        values, vec = np.linalg.eigh(inner / np.outer(size, size))
+        own = values > 1e-10
+        t = (vec[:, own] / np.sqrt(values[own])) / size[:, None]
+        z = t.T @ w @ t
+        mu, y = np.linalg.eigh((z + z.T) / 2)
+        mu, y = mu[:2], t @ y[:, :2]
+        history.append((float(mu[0]), float(mu[1])))
+        shift = -(md[0, 1:] @ y) / total
+
+        def combined(k, rows, y=y, shift=shift):
+            out = F.lit(float(shift[k])) if 0 in rows else F.lit(0.0)
+            for i in rows:
+                out = out + F.lit(float(y[i, k])) * F.col("s")[i]
+            return out
+
+        width = len(y)
+        step = _array([combined(k, range(2, width)) for k in range(2)]) if width > 2 else F.array().cast("array<double>")
+        state = materialize(basis.select("vid", _array([combined(k, range(width)) for k in range(2)]).alias("x"), step.alias("p")), "axes")
+    return state.select("vid", F.col("x")[0].alias("x"), F.col("x")[1].alias("y")), history
+
+
+def stress_rounds(g: Graph, coords: DataFrame, dist: DataFrame, pivots: list[int], rounds: int = 5, weighted: bool = False) -> DataFrame:
+    """Sparse stress majorisation from a layout: every vertex moves to the weighted mean of where its pivots and neighbours want it.
+
+    Weights are the inverse squares of distances; ``weighted`` says that ``dist``
+    counts lengths, not levels, so that neighbours keep their lengths too. The start is scaled to fit the
+    pivots' distances; a round joins the arcs once and takes the pivots'
+    coordinates, one row each, as literals.
+    """
+    own = dist.select("vid", "dist")
+    step = F.col("length").cast("double") if weighted else F.lit(1.0)
+
+    def pull(px, py, d):
+        e = F.greatest(F.hypot(F.col("x") - px, F.col("y") - py), F.lit(1e-12))
+        w = 1.0 / (d * d)
+        return F.struct((w * (px + d * (F.col("x") - px) / e)).alias("x"), (w * (py + d * (F.col("y") - py) / e)).alias("y"), w.alias("w"))
+
+    def places(c):
+        at = {r["vid"]: (float(r["x"]), float(r["y"])) for r in c.where(F.col("vid").isin(pivots)).collect()}
+        return [at[v] for v in pivots]
+
+    at = places(coords)
+    ratio = F.array(*[F.when(F.col("dist")[k] > 0, F.hypot(F.col("x") - x, F.col("y") - y) / F.col("dist")[k]) for k, (x, y) in enumerate(at)])
+    t = coords.join(own, "vid").select(F.explode(ratio).alias("r")).where("r is not null").agg(F.sum("r").alias("a"), F.sum(F.col("r") ** 2).alias("b")).first()
+    scale = t["a"] / t["b"] if t["b"] else 1.0
+    coords = materialize(coords.select("vid", *[(F.col(a) * scale).alias(a) for a in _AXES]), "stress")
+    for _ in range(rounds):
+        at = places(coords)
+        ends = coords.select(F.col("vid").alias("dst"), F.col("x").alias("px"), F.col("y").alias("py"))
+        mine = coords.withColumnRenamed("vid", "src")
+        near = arcs(g.edges).select("src", "dst", "length").join(ends, "dst").join(mine, "src").select(F.col("src").alias("vid"), pull(F.col("px"), F.col("py"), step).alias("t"))
+        pairs = F.array(*[F.when(F.col("dist")[k] > 0, pull(F.lit(x), F.lit(y), F.col("dist")[k].cast("double"))) for k, (x, y) in enumerate(at)])
+        far = coords.join(own, "vid").select("vid", F.explode(pairs).alias("t")).where("t is not null")
+        sums = near.unionByName(far).groupBy("vid").agg(*[F.sum(f"t.{c}").alias(c) for c in ("x", "y", "w")])
+        coords = materialize(sums.select("vid", *[(F.col(a) / F.col("w")).alias(a) for a in _AXES]), "stress")
+    return coords
