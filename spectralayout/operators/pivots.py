@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import random
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -12,8 +14,8 @@ from .traverse import Csr, _table, local, multi_bfs, sssp
 
 
 def uniform(g: Graph, s: int, seed: int = 1) -> list[int]:
-    """``s`` vertices without repetition, by a seeded hash (a top-k, no sort of all)."""
-    return [r[0] for r in g.vertices.orderBy(F.xxhash64("vid", F.lit(seed)), "vid").limit(s).select("vid").collect()]
+    """``s`` vertices without repetition: ids are dense, so a seeded draw needs no look at the data."""
+    return random.Random(seed).sample(range(g.n), min(s, g.n))
 
 
 def by_degree(g: Graph, s: int, seed: int = 1) -> list[int]:
@@ -62,7 +64,7 @@ def distances(g: Graph, how: str = "farthest", s: int = 10, start: int = 0, seed
             nxt = [v for v, d in _far(table, min(per_round, s - len(own)) or 1) if d > 0]
         return table, own
     own = given if how == "given" else uniform(g, s, seed) if how == "uniform" else by_degree(g, s, seed)
-    if not own or g.vertices.where(F.col("vid").isin(own)).count() != len(set(own)):
+    if not own or how == "given" and g.vertices.where(F.col("vid").isin(own)).count() != len(set(own)):
         raise ValueError("a pivot is not a vertex of the graph")
     return _many(g, own, weighted, tier), own
 
@@ -72,7 +74,7 @@ def _many(g: Graph, sources: list[int], weighted: bool, tier: str) -> DataFrame:
         import pyarrow as pa
 
         csr = Csr.of(g)
-        b = np.stack([csr.sssp(v, 8) if weighted else csr.bfs(v) for v in sources], 1)
+        b = np.stack([csr.sssp(v, 8) for v in sources], 1) if weighted else csr.many_bfs(sources)
         rows = pa.FixedSizeListArray.from_arrays(pa.array(np.ascontiguousarray(b).ravel()), b.shape[1]).cast(pa.list_(pa.int64()))
         return g.edges.sparkSession.createDataFrame(pa.table({"vid": pa.array(np.arange(g.n)), "dist": rows}))
     out = None

@@ -20,6 +20,8 @@ from ..storage import materialize
 from .prep import Graph, arcs
 
 LOCAL_EDGES = 4_000_000
+#: Levels of a local traversal from which several sources are worth advancing together.
+SHARED_LEVELS = 32
 #: Direction switch of the usual heuristic: bottom-up while the frontier's arcs exceed the unvisited ones / ALPHA, top-down again below n / BETA.
 ALPHA, BETA = 15, 18
 
@@ -86,6 +88,28 @@ class Csr:
         self.levels += level
         return dist
 
+    def many_bfs(self, sources: list[int]) -> np.ndarray:
+        """Levels (n x sources). Where one traversal takes many levels, all others advance together on (source, vertex) keys."""
+        n = len(self.deg)
+        out = np.full((len(sources), n), -1, np.int64)
+        out[0] = self.bfs(sources[0])
+        if int(out[0].max()) <= SHARED_LEVELS:
+            for i, v in enumerate(sources[1:], 1):
+                out[i] = self.bfs(v)
+            return out.T
+        flat, turn = out.ravel(), np.empty(out.size, np.int64)
+        front = np.arange(1, len(sources)) * n + np.array(sources[1:], np.int64)
+        flat[front], level = 0, 0
+        while len(front):
+            level += 1
+            pos, arc = self.neighbours(front % n)
+            key = (front - front % n)[pos] + self.to[arc]
+            key = key[flat[key] < 0]
+            turn[key] = np.arange(len(key))
+            front = key[turn[key] == np.arange(len(key))]  # one of equal keys
+            flat[front] = level
+        return out.T
+
     def sssp(self, source: int, delta: float) -> np.ndarray:
         """Delta-stepping: light arcs of a bucket to a fixpoint, then its heavy arcs once."""
         far = np.iinfo(np.int64).max // 4

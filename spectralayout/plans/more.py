@@ -131,6 +131,7 @@ def pivot_seconds(spark, d):
     rows = []
     for name in ("event_grid", "customer_part", "part_supplier", "geo_tree", "order_part"):
         g = _graph(spark, d, name)
+        traverse.Csr.of(g)  # neither side pays for the first read
         far = _timed(lambda g=g: pivots.distances(g, "farthest", 30))
         rnd = _timed(lambda g=g: pivots.distances(g, "uniform", 30))
         rows.append((name, far, rnd, far / rnd))

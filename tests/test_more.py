@@ -130,3 +130,10 @@ def test_text_forms(spark, tmp_path):
     assert sorted(map(tuple, edgelists.read_delimited(spark, str(tmp_path / "tsv")).collect())) == [(0, 1), (1, 2)]
     edgelists.write_graphml(e, spark.createDataFrame([(0, 0.5, 1.0)], "vid long, x double, y double"), str(tmp_path / "g"))
     assert spark.read.text(str(tmp_path / "g")).where("value like '<edge%'").count() == 2
+
+
+def test_sources_that_advance_together(spark, small):
+    for name in ("holed_grid", "customer_part"):  # many levels, few levels
+        g = prep.build(fixtures.FIXTURES[name](spark, small), connected=True)
+        c, own = traverse.Csr.of(g), [5, 0, 77, 5, 100]
+        assert np.array_equal(c.many_bfs(own), np.stack([c.bfs(v) for v in own], 1))
