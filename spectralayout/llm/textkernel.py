@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import ctypes
 import functools
+import re
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -74,7 +75,8 @@ def bounded_batches(spark: SparkSession) -> None:
 
     Spark's own limits (10,000 rows, 64 MB) have a task hold some hundred MB on both sides of the pipe.
     """
-    if int(spark.conf.get(_BATCH).rstrip("b")) > BATCH_BYTES:
+    size = re.fullmatch(r"(\d+)([kmgtp]?)b?", spark.conf.get(_BATCH).strip().lower())
+    if not size or int(size[1]) << 10 * " kmgtp".index(size[2] or " ") > BATCH_BYTES:
         spark.conf.set(_BATCH, str(BATCH_BYTES))
 
 

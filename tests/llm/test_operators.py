@@ -231,3 +231,25 @@ def test_rollup_is_idempotent(spark, tmp_path):
 
 def test_items_digest_of_none():
     assert winnow.items_digest([]) == hashlib.sha256(b"").hexdigest()
+
+
+def test_batches_are_bounded_and_a_callers_lower_limit_stays(spark):
+    from spectralayout.llm import textkernel
+
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    try:
+        for own, want in (("64m", textkernel.BATCH_BYTES), (str(1 << 30), textkernel.BATCH_BYTES), ("1000", 1000), ("2k", 2048)):
+            spark.conf.set(key, own)
+            textkernel.bounded_batches(spark)
+            assert int(spark._jsparkSession.sessionState().conf().arrowMaxBytesPerBatch()) == want
+    finally:
+        spark.conf.set(key, before)
+
+
+def test_a_kept_text_is_sent_once(spark):
+    from spectralayout.llm import textkernel
+
+    df = spark.createDataFrame([(1, "a", 2)], "doc_id long, text string, n int")
+    assert textkernel.carried(df, ["doc_id", "text"], "text")[0].columns == ["doc_id", "text"]
+    assert textkernel.carried(df, ["doc_id"], "n")[0].columns == ["doc_id", "__text"]
