@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spectralayout.llm.lines import drop_boilerplate
+from spectralayout.llm.lines import PIPELINE, drop_boilerplate
 from spectralayout.llm.mixture import mix_sources
 from spectralayout.llm.rules import fit_quality, score_quality
 from spectralayout.llm.setjoin import near_duplicate_components
@@ -25,8 +25,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops lines that a large share of their source's pages carry; ``n_chars`` follows the text."""
-    out = drop_boilerplate(docs)
+    """Drops lines that a twentieth of their source's pages carry, copies of a page counted once; ``n_chars`` follows the text."""
+    out = drop_boilerplate(docs, **PIPELINE)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 

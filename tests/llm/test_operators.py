@@ -83,6 +83,26 @@ def test_line_dedup(spark):
     assert got[3] == ("own 3\n", 5, 3) and got[10] == ("menu\nother", 2, 0) and got[11] == (None, 0, 0) and got[12] == ("", 1, 0)
 
 
+def brute_boilerplate(rows, part=20, least=2):
+    """(source, text) rows to the (source, line) pairs on at least one in ``part`` of the source's distinct texts."""
+    own, bad = defaultdict(set), set()
+    for source, text in rows:
+        own[source].add(text)
+    for source, texts in own.items():
+        n = Counter(x for t in texts for x in {x.strip(" ") for x in (t or "").split("\n")} - {""})
+        bad |= {(source, x) for x, c in n.items() if c >= least and c * part >= len(texts)}
+    return bad
+
+
+def test_line_dedup_reaches_its_share_and_counts_copies_once(spark):
+    rows = [("big", f"own {i}" + "\nmenu" * (i < 7) + "\nrare" * (i < 6)) for i in range(140)]  # 7 of 140 is one twentieth
+    rows += [("small", f"page {i}" + "\nfoot" * (i < 3)) for i in range(10)] + [("small", "copied\ntext")] * 4 + [(None, "a\nx"), (None, "b\nx")]
+    bad = brute_boilerplate(rows)
+    assert bad == {("big", "menu"), ("small", "foot"), (None, "x")}
+    out = lines.drop_boilerplate(docs_of(spark, [t for _, t in rows], source=[s for s, _ in rows]), **lines.PIPELINE)
+    assert {r.doc_id: r.text for r in out.collect()} == {i: "\n".join(x for x in t.split("\n") if (s, x) not in bad) for i, (s, t) in enumerate(rows)}
+
+
 def brute_hits(text, items):
     def split(t):
         return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").translate({c: c + 32 for c in range(65, 91)}))
