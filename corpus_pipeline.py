@@ -31,9 +31,26 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def jaccard_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least id of each near-duplicate component."""
-    kept = near_duplicate_components(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
+    """Keeps one row of each near-duplicate component: the least id, then the least key of id and text.
+
+    Components are of rows, named by a 64-bit key of id and text, so that a null
+    or repeated id neither loses nor keeps a row. Rows without id take part and
+    come last in the choice: one stays where no row of its component has an id.
+    Texts without words are no duplicates of each other. Rows of equal id and
+    text are one document, of which the least in the other columns stays.
+    """
+    text = F.col("text").cast("string")
+    keyed = docs.withColumn("__key", F.xxhash64(F.col("doc_id").cast("string"), text, F.col("doc_id").isNull()))
+    comps = near_duplicate_components(keyed.select(F.col("__key").alias("doc_id"), "text")).groupBy(F.col("doc_id").alias("__key")).agg(F.min("component_id").alias("component"), F.count("*").alias("rows"))
+    ids = keyed.select("__key", "doc_id").distinct()
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__key", "rows")).alias("first")
+    kept = materialize(comps.join(ids, "__key").groupBy("component").agg(first).select("first.__key", "first.rows"), "kept-rows")
+    out = keyed.join(kept.where("rows = 1"), "__key", "left_semi").select(*docs.columns)
+    again = kept.where("rows > 1")
+    if again.isEmpty():
+        return out
+    row = F.min(F.struct(*docs.columns)).alias("row")
+    return out.unionByName(keyed.join(again, "__key", "left_semi").groupBy("__key").agg(row).select("row.*"))
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
