@@ -11,7 +11,8 @@ The benchmark is read in blocks of proven size; each block's fingerprints are
 broadcast and meet every document once, and a document's findings are merged.
 
 Defined results: null or wordless texts have no words and no hits; items without
-words or id are ignored; items with equal text are all named; repeated document
+words are ignored; items without an id count as one unnamed item, a null at the
+end of the list; items with equal text are all named; repeated document
 rows are judged one by one; extra columns are ignored; empty tables give empty
 results or no hits.
 """
@@ -120,7 +121,7 @@ def _search(index_bc, keep: list[str], text: str):
                         else:
                             own.append([i, i + k])
                     runs.append(own)
-                    items.append(sorted({x for _, k, h in found.get(d, []) for x in table[k][h]}))
+                    items.append(sorted({x for _, k, h in found.get(d, []) for x in table[k][h]}, key=lambda x: (x is None, x or "")))
                 yield pa.RecordBatch.from_arrays([*[part.column(part.schema.get_field_index(c)) for c in keep], pa.array(counts), pa.array(runs, pa.list_(pa.list_(pa.int64()))), pa.array(items, pa.list_(pa.string()))], names=[*keep, "n_words", "hit_runs", "items"])
 
     return run
@@ -128,7 +129,7 @@ def _search(index_bc, keep: list[str], text: str):
 
 def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text: str = "text", item: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """``keep`` columns of every document with ``n_words``, ``hit_runs`` (word ranges, end exclusive) and the ``items`` found."""
-    tests = benchmark.select(F.col(item).cast("string").alias("item"), F.col(item_text).cast("string").alias("text")).where("item is not null and text is not null")
+    tests = benchmark.select(F.col(item).cast("string").alias("item"), F.col(item_text).cast("string").alias("text")).where("text is not null")
     size = tests.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
     blocks = max(1, -(-size // block_bytes))
     base, own_text = carried(docs, keep, text)
@@ -138,7 +139,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text:
     schema = T.StructType([T.StructField(base.schema[c].name, base.schema[c].dataType) for c in cols] + [T.StructField("n_words", T.LongType()), T.StructField("hit_runs", T.ArrayType(T.ArrayType(T.LongType()))), T.StructField("items", T.ArrayType(T.StringType()))])
     passes = []
     for b in range(blocks):
-        block = tests if blocks == 1 else tests.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == b)
+        block = tests if blocks == 1 else tests.where(F.pmod(F.xxhash64("item", "text"), F.lit(blocks)) == b)
         index = docs.sparkSession.sparkContext.broadcast(_index([tuple(r) for r in block.collect()]))
         passes.append(base.mapInArrow(trimmed(_search(index, cols, own_text)), schema))
     if blocks == 1:

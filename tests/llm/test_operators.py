@@ -128,6 +128,15 @@ def test_decontamination(spark, block):
     assert {r[0]: (r[1], r[2], r[3]) for r in out.collect()} == {i: brute_hits(t, items) for i, t in enumerate(texts)}
 
 
+@pytest.mark.parametrize("block", [1 << 20, 40])
+def test_benchmark_items_without_id_are_found(spark, block):
+    items = [(1, " ".join(words(12, 2))), (None, " ".join(words(12, 2))), (None, " ".join(words(30, 1))), (None, "Short, item."), (None, None)]
+    texts = [" ".join(words(5, 9) + words(30, 1)[3:17]), "a short item", " ".join(words(12, 2)), "clean"]
+    out = winnow.find_overlaps(docs_of(spark, texts), spark.createDataFrame(items, "item_id long, text string"), ["doc_id"], block_bytes=block)
+    got = {r[0]: (r[1], r[2]) for r in out.select("doc_id", winnow.hit_words("hit_runs"), "items").collect()}
+    assert got == {0: (14, [None]), 1: (2, [None]), 2: (12, ["1", None]), 3: (0, [])}
+
+
 def test_secrets(spark):
     body = b"0123456789abcdefghijABCDEFGHIJ"
     good = "ghp_" + (body + secrets.checksum62(body)).decode()
