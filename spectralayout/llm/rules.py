@@ -54,7 +54,9 @@ def statistics(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
     words, counts = word_hashes(data, offs, SPACED)
     mark = _MARK[data]
     inside = SPACED[data]
-    after = np.append(~inside[1:], True) & inside  # last byte of a word
+    first, last = np.zeros(len(data), bool), np.zeros(len(data), bool)  # of each document: words and runs end with it
+    first[offs[:-1][size > 0]] = last[offs[1:][size > 0] - 1] = True
+    after = (np.append(~inside[1:], True) | last) & inside if len(data) else inside  # last byte of a word
     newline = _NEWLINE[data]
     letters = np.maximum(size - per(~inside), 1)
     w = np.maximum(counts, 1)
@@ -62,7 +64,7 @@ def statistics(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
     same = np.concatenate([[0], np.cumsum(words[1:] == words[:-1]), [0]]) if len(words) else np.zeros(2)
     out = np.zeros((n, len(STATS)))
     distinct, top, again, long_ = np.zeros(n), np.zeros(n), np.zeros(n), np.zeros(n)
-    begins = np.flatnonzero(inside & np.concatenate([[True], ~inside[:-1]])) if len(data) else np.zeros(0, np.int64)
+    begins = np.flatnonzero(inside & (np.concatenate([[True], ~inside[:-1]]) | first)) if len(data) else np.zeros(0, np.int64)
     finish = np.flatnonzero(after)
     lengths = finish[: len(begins)] - begins + 1 if len(begins) == len(finish) else np.zeros(0, np.int64)
     big = np.concatenate([[0], np.cumsum(lengths > 14)])
@@ -84,7 +86,7 @@ def statistics(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
         repeat[d] = 1 - len(set(own)) / len(own)
     values = {
         "log_bytes": np.log1p(size), "log_words": np.log1p(counts), "word_bytes": letters / w, "long_words": long_, "distinct": distinct, "top_word": top, "repeat_next": again,
-        "upper": per(_UPPER[data]) / letters, "digit": per(_DIGIT[data]) / letters, "mark": per(mark) / letters, "mark_run": per(mark & np.append(mark[1:], False)) / letters, "space": per(_SPACE[data]) / np.maximum(size, 1),
+        "upper": per(_UPPER[data]) / letters, "digit": per(_DIGIT[data]) / letters, "mark": per(mark) / letters, "mark_run": per(mark & np.append(mark[1:], False) & ~last if len(data) else mark) / letters, "space": per(_SPACE[data]) / np.maximum(size, 1),
         "newline": per(newline) / w, "line_words": counts / np.maximum(lines, 1), "repeat_line": repeat, "bar": per(_BAR[data]) / w, "beyond_ascii": per(_BEYOND[data]) / letters, "word_ends": per(after & mark) / w,
     }
     for i, s in enumerate(STATS):

@@ -216,6 +216,15 @@ def test_rules_of_urls(spark):
     assert [x.r for x in got.withColumn("r", cascade.matching_rule(F.col("h"), F.col("p"), r)).collect()][3:7] == ["example.com/en/7", None, None, "com/en/"]
 
 
+def test_statistics_are_of_the_text_alone():
+    import pyarrow as pa
+
+    texts = ["One end.", "next", "!!", "!!?", "", None, "a" * 10, "b" * 10, " x. ", "é.", "z"]
+    together = rules.statistics(*utf8(pa.array(texts)))
+    alone = np.concatenate([rules.statistics(*utf8(pa.array([t], pa.string()))) for t in texts])
+    assert np.array_equal(together, alone) and together[0, rules.STATS.index("word_ends")] == 0.5
+
+
 def test_rule_ensemble(spark):
     good = [" ".join(words(100, i, 900)) for i in range(120)]
     bad = [" ".join(["spam!!"] * 50 + words(10, i)) for i in range(60)]
