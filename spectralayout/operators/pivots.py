@@ -40,14 +40,15 @@ def distances(g: Graph, how: str = "farthest", s: int = 10, start: int = 0, seed
     if how == "farthest" and local(g, tier):
         csr = Csr.of(g)
         run = (lambda v: csr.sssp(v, 8)) if weighted else csr.bfs
-        found, own, low, nxt = [], [], None, start
-        while len(own) < s:
-            found.append(run(nxt))
-            own.append(nxt)
-            low = found[-1] if low is None else np.minimum(low, found[-1])
-            nxt = int(low.argmax())  # the first of the largest
-            if low[nxt] <= 0:
-                break
+        found, own, low, nxt = [], [], None, [start]
+        while nxt and len(own) < s:
+            for v in nxt:
+                found.append(run(v))
+                low = found[-1] if low is None else np.minimum(low, found[-1])
+            own += nxt
+            k = min(per_round, s - len(own)) or 1
+            best = [int(low.argmax())] if k == 1 else np.argsort(-low, kind="stable")[:k].tolist()  # ties to the smallest id
+            nxt = [v for v in best if low[v] > 0]
         b = np.stack(found, 1)
         flat = np.ascontiguousarray(b).ravel()
         import pyarrow as pa

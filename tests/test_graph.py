@@ -130,3 +130,10 @@ def test_partition_refinement_lowers_the_cut(order_part):
     parts = order_part.vertices.selectExpr("vid", "vid % 2 as part")
     before = apps.cut_size(order_part, parts).first().cut
     assert apps.cut_size(order_part, apps.refine_partition(order_part, parts, 2)).first().cut <= before
+
+
+def test_farthest_pivots_of_a_round_are_the_same_in_both_tiers(order_part):
+    near, own = pivots.distances(order_part, s=6, per_round=3, tier="local")
+    far, other = pivots.distances(order_part, s=6, per_round=3, tier="joins")
+    assert own == other and own != pivots.distances(order_part, s=6, tier="local")[1]
+    assert sorted((r.vid, list(r.dist)) for r in near.collect()) == sorted((r.vid, list(r.dist)) for r in far.collect())
