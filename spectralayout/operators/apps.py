@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import struct
 import zlib
 
@@ -51,20 +52,23 @@ def move_gains(g: Graph, labels: DataFrame) -> DataFrame:
     return arcs(g.edges).join(b, "dst").join(a, "src").groupBy(F.col("src").alias("vid"), F.col("p").alias("part")).agg(F.sum(F.when(F.col("p") != F.col("q"), 1).otherwise(-1)).cast("long").alias("gain"))
 
 
-def refine_partition(g: Graph, labels: DataFrame, rounds: int = 3, pairs: int = 1000) -> DataFrame:
+def refine_partition(g: Graph, labels: DataFrame, rounds: int | None = None) -> DataFrame:
     """Rounds of paired moves between parts 0 and 1: the best of each side swap while their gains add up to more than 0.
 
-    Only vertices without a better neighbour move, so that a round never undoes its own gain.
+    Only vertices without a better neighbour move, so that a round never undoes its own gain. Rounds go on until no
+    pair is left (each pair lessens the cut, so they end), or for ``rounds`` of them.
     """
     from ..storage import materialize
 
-    for _ in range(rounds):
+    for _ in itertools.count() if rounds is None else range(rounds):
         gains = move_gains(g, labels)
         near = arcs(g.edges).join(gains.select(F.col("vid").alias("dst"), F.col("gain").alias("other")), "dst").groupBy(F.col("src").alias("vid")).agg(F.max(F.struct("other", (-F.col("dst")).alias("k"))).alias("best"))
         free = gains.join(near, "vid").where((F.col("gain") > 0) & (F.struct(F.col("gain").alias("other"), (-F.col("vid")).alias("k")) > F.col("best")))
         rank = F.row_number().over(Window.partitionBy("part").orderBy(F.desc("gain"), "vid"))
-        ranked = free.withColumn("rank", rank).where(F.col("rank") <= pairs)
+        ranked = materialize(free.select("vid", "part", "gain").withColumn("rank", rank), "ranked")
         both = ranked.groupBy("rank").agg(F.count("*").alias("sides")).where("sides = 2")
+        if both.isEmpty():
+            break
         moved = ranked.join(both, "rank").select("vid", F.lit(True).alias("moved"))
         labels = materialize(labels.join(moved, "vid", "left").select("vid", F.when(F.col("moved"), 1 - F.col("part")).otherwise(F.col("part")).alias("part")), "labels")
     return labels

@@ -137,3 +137,9 @@ def test_farthest_pivots_of_a_round_are_the_same_in_both_tiers(order_part):
     far, other = pivots.distances(order_part, s=6, per_round=3, tier="joins")
     assert own == other and own != pivots.distances(order_part, s=6, tier="local")[1]
     assert sorted((r.vid, list(r.dist)) for r in near.collect()) == sorted((r.vid, list(r.dist)) for r in far.collect())
+
+
+def test_refinement_ends_without_a_pair_left(order_part):
+    parts = order_part.vertices.selectExpr("vid", "vid % 2 as part")
+    done = apps.refine_partition(order_part, parts)
+    assert _rows(apps.refine_partition(order_part, done, 1)) == _rows(done)
