@@ -113,12 +113,10 @@ def with_statistics(df: DataFrame, keep: list[str], text: str = "text") -> DataF
 Rule = tuple[tuple[int, bool, float], ...]  # (statistic, whether at most, threshold) of each condition
 
 
-def _grow(x: np.ndarray, cuts: list[np.ndarray], binned: np.ndarray, grad: np.ndarray, hess: np.ndarray, rows: np.ndarray, depth: int, path: Rule, found: list[tuple[Rule, np.ndarray]], least: int) -> np.ndarray:
-    """A regression tree on gradients; appends every path and returns each row's leaf value."""
-    value = np.zeros(len(grad))
-    value[rows] = grad[rows].sum() / (hess[rows].sum() + 1.0)
+def _paths(cuts: list[np.ndarray], binned: np.ndarray, grad: np.ndarray, hess: np.ndarray, rows: np.ndarray, depth: int, path: Rule, least: int) -> list[tuple[Rule, np.ndarray, bool]]:
+    """Every path below ``path`` of a regression tree on gradients: (path, its rows, whether it is a leaf)."""
     if depth == 0 or len(rows) < 2 * least:
-        return value
+        return []
     g0, h0 = grad[rows].sum(), hess[rows].sum()
     best, at = 1e-6, None
     for f, c in enumerate(cuts):
@@ -131,14 +129,15 @@ def _grow(x: np.ndarray, cuts: list[np.ndarray], binned: np.ndarray, grad: np.nd
         if gain.max() > best:
             best, at = gain.max(), (f, int(gain.argmax()))
     if at is None:
-        return value
+        return []
     f, i = at
     low = binned[rows, f] <= i
+    out = []
     for side, at_most in ((rows[low], True), (rows[~low], False)):
         own = (*path, (f, at_most, float(cuts[f][i])))
-        found.append((own, side))
-        value[side] = _grow(x, cuts, binned, grad, hess, side, depth - 1, own, found, least)[side]
-    return value
+        below = _paths(cuts, binned, grad, hess, side, depth - 1, own, least)
+        out += [(own, side, not below), *below]
+    return out
 
 
 def _holds(rule: Rule, x: np.ndarray) -> np.ndarray:
@@ -200,13 +199,10 @@ def fit_rules(x: np.ndarray, y: np.ndarray, trees: int = 24, depth: int = 3, bin
     for _ in range(trees):
         p = 1 / (1 + np.exp(-margin))
         rows = np.sort(rng.choice(n, max(20, n // 2), replace=False))
-        found: list[tuple[Rule, np.ndarray]] = []
-        _grow(x, cuts, binned, y - p, p * (1 - p), rows, depth, (), found, max(5, n // 500))
-        step = np.zeros(n)  # leaves are the paths that no other path extends
-        paths = {r for r, _ in found}
-        for r, side in found:
+        step = np.zeros(n)
+        for r, side, leaf in _paths(cuts, binned, y - p, p * (1 - p), rows, depth, (), max(5, n // 500)):
             pool.setdefault(tuple(sorted(r)), None)
-            if not any(len(q) == len(r) + 1 and q[: len(r)] == r for q in paths):
+            if leaf:
                 ok = _holds(r, x)
                 step[ok] = (y - p)[side].sum() / ((p * (1 - p))[side].sum() + 1.0)
         margin += rate * step
@@ -228,7 +224,7 @@ def fit_rules(x: np.ndarray, y: np.ndarray, trees: int = 24, depth: int = 3, bin
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", modulus: int = 3, remainder: int = 1, most: int = MOST_ROWS) -> RuleEnsemble:
-    rows = with_statistics(training_rows(docs, labels, label, modulus, remainder, most), ["id", "y"]).toPandas().sort_values("id", kind="stable")
+    rows = with_statistics(training_rows(docs, labels, label, modulus, remainder, most), ["id", "copy", "y"]).toPandas().sort_values(["id", "copy"], kind="stable")
     return fit_rules(rows[[f"__s_{s}" for s in STATS]].to_numpy(), rows["y"].to_numpy())
 
 

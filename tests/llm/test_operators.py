@@ -7,6 +7,7 @@ import numpy as np
 import pytest
 
 from spectralayout.llm import cascade, factorization, lines, mixture, onebit, rollup, rules, secrets, setjoin, winnow
+from spectralayout.llm.labelled import held_out
 from spectralayout.llm.textkernel import ALNUM, SPACED, count_words, shingle_sets, utf8, word_hashes
 
 
@@ -225,6 +226,52 @@ def test_statistics_are_of_the_text_alone():
     assert np.array_equal(together, alone) and together[0, rules.STATS.index("word_ends")] == 0.5
 
 
+def brute_statistics(text):
+    """The 18 statistics of one text, character by character, over its UTF-8 bytes."""
+    raw = (text or "").encode()
+    spaced = set(b" \t\n\v\f\r")
+    alnum = set(range(48, 58)) | set(range(65, 91)) | set(range(97, 123)) | set(range(128, 256))
+    w = [bytes(x) for x in re.split(rb"[\x20\x09-\x0D]+", raw) if x]
+    low = [bytes(c + 32 if 65 <= c <= 90 else c for c in x) for x in w]
+    letters, lines = max(sum(c not in spaced for c in raw), 1), raw.count(b"\n") + bool(raw)
+    marks = [c not in spaced and c not in alnum for c in raw]
+    n, per = len(w), max(len(w), 1)
+    parts = raw.split(b"\n")
+    return {
+        "log_bytes": np.log1p(len(raw)), "log_words": np.log1p(n), "word_bytes": letters / per, "long_words": sum(len(x) > 14 for x in w) / per, "distinct": len(set(low)) / per,
+        "top_word": max(Counter(low).values(), default=0) / per, "repeat_next": sum(a == b for a, b in zip(low, low[1:])) / per, "upper": sum(65 <= c <= 90 for c in raw) / letters, "digit": sum(48 <= c <= 57 for c in raw) / letters,
+        "mark": sum(marks) / letters, "mark_run": sum(a and b for a, b in zip(marks, marks[1:])) / letters, "space": sum(c in (32, 9, 13) for c in raw) / max(len(raw), 1), "newline": raw.count(b"\n") / per,
+        "line_words": n / max(lines, 1), "repeat_line": 1 - len(set(parts)) / len(parts) if lines > 1 else 0, "bar": raw.count(b"|") / per, "beyond_ascii": sum(c > 127 for c in raw) / letters,
+        "word_ends": sum(x[-1] not in alnum for x in w) / per,
+    }
+
+
+def test_statistics_against_brute_force_in_every_order():
+    import pyarrow as pa
+
+    texts = [*NASTY, "One end.", "next", "!!", "!!?", "a|b || c", "Same same SAME\nline\nline\n\nend", "averyveryverylongword x", "tab\tand\rreturn\fform", "x" * 14 + " " + "y" * 15, "1 2 3.", "\n"]
+    texts += [" ".join(words(40, k, 30)) + ".\n" * (k % 3) for k in range(6)]
+    want = {t: [brute_statistics(t)[s] for s in rules.STATS] for t in texts}
+    for seed in range(4):
+        random.Random(seed).shuffle(texts)
+        got = rules.statistics(*utf8(pa.array(texts, pa.string())))
+        assert np.allclose(got, [want[t] for t in texts], rtol=1e-12, atol=1e-15)
+        cut = len(texts) // 3
+        parts = np.concatenate([rules.statistics(*utf8(pa.array(texts, pa.string()).slice(*x))) for x in ((0, cut), (cut, 1), (cut + 1, len(texts)))])
+        assert np.array_equal(got, parts)
+
+
+def test_scores_do_not_depend_on_order_or_partitions(spark, small):
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    docs = docs.unionByName(docs.where("doc_id % 7 = 0").selectExpr("doc_id", "concat(text, ' more') as text", "lang", "source", "n_chars"))  # ids with two texts
+    seen = []
+    for df in (docs, docs.orderBy("text").repartition(5), docs.orderBy(docs.doc_id.desc()).coalesce(1)):
+        q = rules.score_quality(df, rules.fit_quality(df, labels), ["doc_id", "text"])
+        t = factorization.score_toxicity(df, factorization.fit_toxicity(df, labels), ["doc_id", "text"])
+        seen.append((sorted(map(str, q.collect())), sorted(map(str, t.collect()))))
+    assert seen[0] == seen[1] == seen[2]
+
+
 def test_rule_ensemble(spark):
     good = [" ".join(words(100, i, 900)) for i in range(120)]
     bad = [" ".join(["spam!!"] * 50 + words(10, i)) for i in range(60)]
@@ -251,6 +298,21 @@ def test_factorization_learns_interactions(spark):
     assert np.mean([(got[i] >= 0.5) == bool(v) for i, v in enumerate(y)]) > 0.97 and 0 <= got[600] <= 1
 
 
+@pytest.mark.parametrize("vocabulary", [100, 2000])
+def test_factorization_learns_pairs_of_terms_that_tell_nothing_alone(spark, vocabulary):
+    r = random.Random(0)
+    texts, y = [], []
+    for i in range(4000):  # toxic where exactly one of two terms stands
+        a, b = r.random() < 0.5, r.random() < 0.5
+        texts.append(" ".join(words(20, i, vocabulary) + ["insult"] * a + ["group"] * b))
+        y.append(int(a != b))
+    docs = docs_of(spark, texts)
+    model = factorization.fit_toxicity(docs, spark.createDataFrame(list(enumerate(y)), "doc_id long, toxic int"))
+    got = {x.doc_id: (x.toxic_score >= 0.5, x.held_out) for x in factorization.score_toxicity(docs, model, ["doc_id"]).withColumn("held_out", held_out("doc_id", 5, 0)).collect()}
+    right = [got[i][0] == bool(v) for i, v in enumerate(y) if got[i][1]]
+    assert len(right) > 500 and np.mean(right) >= 0.95
+
+
 def test_rollup_is_idempotent(spark, tmp_path):
     docs = spark.createDataFrame([("a", "en", "one two"), ("a", "en", None), (None, "fr", "trois"), ("b", None, "x " * 70_000)], "source string, lang string, text string")
     t = rollup.TokenRollup(spark, f"file://{tmp_path}/r")
