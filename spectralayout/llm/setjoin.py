@@ -37,6 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.components import star_components
+from ..skew import salted_join, shuffle_partitions
 from ..storage import materialize
 from .textkernel import bounded_batches, mix, shingle_sets, slices, trimmed, utf8
 
@@ -47,8 +48,14 @@ LEAST = 32
 #: Rows of one shingle that one cell of the closing step holds.
 CELL_ROWS = 20_000
 FRAGMENTS = 8
-#: Text bytes of one slice whose shingles are counted together: a slice makes a row for each bucket.
-COUNTED_BYTES = 2_000_000
+#: Rows that a cell of a hot group holds at least on each side.
+CELL_LEAST = 64
+#: Text bytes of one slice whose shingles are counted together: a slice makes a row for each bucket, so slices grow with the buckets.
+COUNTED_BYTES, MOST_COUNTED_BYTES = 2_000_000, 16_000_000
+#: Text bytes whose shingles one counting task holds, at 4 bytes a shingle.
+BUCKET_BYTES = 32 << 20
+#: Ids of documents that a semi-join may broadcast (8 bytes each).
+BROADCAST_IDS = 1 << 20
 #: Cells of the per-set counts that bound an overlap before any set is sent.
 CELLS = 256
 FILTER_BITS = 23
@@ -75,14 +82,24 @@ def _cells(s: np.ndarray) -> bytes | None:
 _COUNTED = "bucket int, low binary, sizes binary, slice long, place int, doc_id long, sig long, n long, cells binary"
 
 
-def _counts(buckets: int, k: int):
+def _narrow(x: np.ndarray) -> np.ndarray:
+    """Counts in the fewest bytes that hold the largest of them."""
+    return x.astype(np.uint8 if x.max(initial=0) < 256 else np.uint32)
+
+
+def _widened(raw: bytes, n: int) -> np.ndarray:
+    """``n`` counts of 1 or 4 bytes each."""
+    return np.frombuffer(raw, np.uint8 if len(raw) == n else np.uint32).astype(np.int64)
+
+
+def _counts(buckets: int, k: int, slice_bytes: int):
     """Per slice of documents: its shingles by bucket (32 bits each, by document) and a row for each document."""
     def run(batches):
         from pyspark import TaskContext
 
         slice_id = TaskContext.get().partitionId() << 32
         for batch in batches:
-            for part in slices(batch, "text", COUNTED_BYTES):
+            for part in slices(batch, "text", slice_bytes):
                 slice_id += 1
                 sets = shingle_sets(*utf8(part.column(1)), k)
                 m = part.num_rows
@@ -92,12 +109,12 @@ def _counts(buckets: int, k: int):
                     by = np.argsort(b, kind="stable")
                     low = h[by].astype(np.uint32)
                     cut = np.searchsorted(b[by], np.arange(buckets + 1))
-                    doc = np.repeat(np.arange(m), [len(s) for s in sets])
-                    sizes = np.bincount(b * m + doc, minlength=buckets * m).reshape(buckets, m).astype(np.uint32)
+                    doc = np.repeat(np.arange(m), [len(s) for s in sets])[by]
                     own = np.flatnonzero(np.diff(cut))
                     r = len(own)
+                    sizes = [_narrow(np.bincount(doc[cut[i] : cut[i + 1]], minlength=m)).tobytes() for i in own]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(own.astype(np.int32)), pa.array([low[cut[i] : cut[i + 1]].tobytes() for i in own], pa.binary()), pa.array([sizes[i].tobytes() for i in own], pa.binary()), pa.array(np.full(r, slice_id)), pa.nulls(r, pa.int32()), *[pa.nulls(r, pa.int64())] * 3, pa.nulls(r, pa.binary())],
+                        [pa.array(own.astype(np.int32)), pa.array([low[cut[i] : cut[i + 1]].tobytes() for i in own], pa.binary()), pa.array(sizes, pa.binary()), pa.array(np.full(r, slice_id)), pa.array(np.full(r, m, np.int32)), *[pa.nulls(r, pa.int64())] * 3, pa.nulls(r, pa.binary())],
                         names=_NAMES,
                     )
                 yield pa.RecordBatch.from_arrays(
@@ -112,7 +129,10 @@ _TOLD = "slice long, place int, doc_id long, sig long, n long, cells binary, alo
 
 
 def _tally(least: int):
-    """Counts of each bucket's shingles: the frequent ones, the bucket's total (token -1), and for each slice how many shingles of each document occur once."""
+    """Counts of each bucket's shingles: the frequent ones, the bucket's total (token -1), and for each slice how many shingles of each document occur once.
+
+    A task holds its bucket's 4 bytes a shingle three times at most (as they came, sorted, and those that occur once).
+    """
     def rows(m, **cols):
         kinds = {"slice": pa.int64(), "place": pa.int32(), "doc_id": pa.int64(), "sig": pa.int64(), "n": pa.int64(), "cells": pa.binary(), "alone": pa.binary(), "token": pa.int64(), "df": pa.int64()}
         return pa.RecordBatch.from_arrays([cols.get(k) if k in cols else pa.nulls(m, t) for k, t in kinds.items()], names=list(kinds))
@@ -126,22 +146,28 @@ def _tally(least: int):
                 yield rows(rest.num_rows, **{c: rest.column(rest.schema.get_field_index(c)) for c in ("slice", "place", "doc_id", "sig", "n", "cells")})
             if own.any():
                 mine = batch.filter(pa.array(own))
-                for b, low, sizes, at in zip(*(mine.column(i).to_pylist() for i in range(4)), strict=True):
-                    held.setdefault(b, []).append((low, sizes, at))
+                for b, low, sizes, at, m in zip(*(mine.column(i).to_pylist() for i in range(5)), strict=True):
+                    held.setdefault(b, []).append((np.frombuffer(low, np.uint32), sizes, at, m))
         for b in list(held):
             parts = held.pop(b)
-            all_ = np.frombuffer(b"".join(p[0] for p in parts), np.uint32)
-            got, back, df = np.unique(all_, return_inverse=True, return_counts=True)
+            all_ = np.concatenate([p[0] for p in parts])
+            all_.sort()
+            head = np.flatnonzero(np.concatenate([[True], all_[1:] != all_[:-1]]))
+            df = np.diff(np.append(head, len(all_)))
             often = df >= least
-            token = np.append((np.uint64(b) << _U(32) | got[often].astype(np.uint64)).view(np.int64), -1)
-            yield rows(len(token), token=pa.array(token), df=pa.array(np.append(df[often], df.sum()).astype(np.int64)))
-            once = np.concatenate([[0], np.cumsum(df[back] == 1)])
-            at, alone = 0, []
-            for low, sizes, _ in parts:
-                edge = at + np.concatenate([[0], np.cumsum(np.frombuffer(sizes, np.uint32))]).astype(np.int64)
-                alone.append(np.diff(once[edge]).astype(np.uint32).tobytes())
-                at += len(low) // 4
-            yield rows(len(parts), slice=pa.array([p[2] for p in parts], pa.int64()), alone=pa.array(alone, pa.binary()))
+            token = np.append((np.uint64(b) << _U(32) | all_[head[often]].astype(np.uint64)).view(np.int64), -1)
+            yield rows(len(token), token=pa.array(token), df=pa.array(np.append(df[often], len(all_)).astype(np.int64)))
+            single = all_[head[df == 1]]
+            del all_, head, df
+            while parts:
+                low, sizes, at, m = parts.pop()
+                by = np.argsort(low, kind="stable")
+                to = np.minimum(np.searchsorted(single, low[by]), max(len(single) - 1, 0))
+                once = np.zeros(len(low) + 1, np.int64)
+                once[1 + by] = single[to] == low[by] if len(single) else 0
+                edge = np.concatenate([[0], np.cumsum(_widened(sizes, m))])
+                alone = _narrow(np.diff(np.cumsum(once)[edge])).tobytes()
+                yield rows(1, slice=pa.array([at], pa.int64()), place=pa.array([m], pa.int32()), alone=pa.array([alone], pa.binary()))
 
     return run
 
@@ -150,8 +176,8 @@ def _summed(batches):
     """Sums each slice's counts over its buckets: (slice, place, alone)."""
     total: dict[int, np.ndarray] = {}
     for batch in batches:
-        for at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            x = np.frombuffer(raw, np.uint32).astype(np.int64)
+        for at, m, raw in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            x = _widened(raw, m)
             total[at] = total[at] + x if at in total else x
     for at, x in total.items():
         yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), at)), pa.array(np.arange(len(x), dtype=np.int32)), pa.array(x)], names=["slice", "place", "alone"])
@@ -176,18 +202,21 @@ class _Order:
         return out
 
 
-def _named(column, bits: np.ndarray) -> pa.Array:
-    """Whether the filter has an id; it never misses one."""
-    at = mix(column.fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
-    return pa.array(((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1)).astype(bool))
+def _only(batch: pa.RecordBatch, filter_bc) -> pa.RecordBatch:
+    """The rows whose id the bit filter has (it never misses one); all of them without a filter."""
+    if filter_bc is None:
+        return batch
+    bits = np.frombuffer(filter_bc.value, np.uint64)
+    at = mix(batch.column(0).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)) & _U((1 << FILTER_BITS) - 1)
+    return batch.filter(pa.array(((bits[(at >> _U(6)).astype(np.int64)] >> (at & _U(63))) & _U(1)).astype(bool)))
 
 
 def _postings(order_bc, filter_bc, k: int, num: int, den: int):
     def run(batches):
-        order, bits = _Order(*order_bc.value), np.frombuffer(filter_bc.value, np.uint64)
+        order = _Order(*order_bc.value)
         seen: set[int] = set()
         for batch in batches:
-            for part in slices(batch.filter(_named(batch.column(0), bits)), "text"):
+            for part in slices(_only(batch, filter_bc), "text"):
                 tok, sig, size, rest, share = [], [], [], [], []
                 sets = shingle_sets(*utf8(part.column(1)), k)
                 whole = order.rank(np.concatenate(sets)) if sets else None
@@ -213,41 +242,6 @@ def _postings(order_bc, filter_bc, k: int, num: int, den: int):
     return run
 
 
-_LIVE = "token long, sig long, n int, rest int, pivot long, pn int, pr int"
-
-
-def _pivots(batches):
-    """Rows sorted by (token, most frequent content, sig): groups of two sets or more, each row with its group's first set."""
-    def emit(rows):
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in rows], names=["token", "sig", "n", "rest", "pivot", "pn", "pr"])
-
-    held = None  # the last group's first row while it is alone
-    key = pivot = last = None
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        t, s, n, r = (batch.column(batch.schema.get_field_index(x)).to_numpy(zero_copy_only=False) for x in ("token", "sig", "n", "rest"))
-        head = np.concatenate([[key is None or key != t[0]], t[1:] != t[:-1]])
-        again = np.concatenate([[not head[0] and s[0] == last], s[1:] == s[:-1]]) & ~head  # the same set posted by another task
-        last = s[-1]
-        t, s, n, r, head = (x[~again] for x in (t, s, n, r, head))
-        m = len(t)
-        if not m:
-            continue
-        first = np.maximum.accumulate(np.where(head, np.arange(m), -1))
-        old, at = first < 0, np.maximum(first, 0)
-        p, pn, pr = (np.where(old, 0 if pivot is None else pivot[i], x[at]).astype(x.dtype) for i, x in enumerate((s, n, r)))
-        alone = head & np.append(head[1:], True)
-        if old[0] and held is not None:
-            yield emit([np.array([x]) for x in held])
-            held = None
-        if not alone.all():
-            yield emit([x[~alone] for x in (t, s, n, r, p, pn, pr)])
-        if head.any():
-            held = (t[-1], s[-1], n[-1], r[-1], s[-1], n[-1], r[-1]) if head[-1] else None
-        key, pivot = t[-1], (p[-1], pn[-1], pr[-1])
-
-
 def _closing(num: int, den: int):
     """Pairs in different components that share a shingle of both prefixes and can still link; rows sorted by (token, cell, n)."""
     def pairs(side, sig, n, rest, comp):
@@ -321,9 +315,9 @@ def _bounded(num: int, den: int):
 def _segments(order_bc, filter_bc, k: int):
     """The sets of the documents that the filter names, cut by fragments of the order."""
     def run(batches):
-        order, bits = _Order(*order_bc.value), np.frombuffer(filter_bc.value, np.uint64)
+        order = _Order(*order_bc.value)
         for batch in batches:
-            for part in slices(batch.filter(_named(batch.column(0), bits)), "text"):
+            for part in slices(_only(batch, filter_bc), "text"):
                 sig, frag, seg = [], [], []
                 for s in shingle_sets(*utf8(part.column(1)), k):
                     if not len(s):
@@ -361,18 +355,21 @@ class JaccardJoin:
         self.spark: SparkSession = docs.sparkSession
         bounded_batches(self.spark)
         self.k, self.num, self.den, self.least, self.cell_rows = k, num, den, least, cell_rows
-        self.buckets = max(8, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
+        self.partitions = shuffle_partitions(self.spark)
+        size = self.docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        self.buckets = max(8, self.partitions, -(-size // BUCKET_BYTES))
+        self.slice_bytes = min(MOST_COUNTED_BYTES, max(COUNTED_BYTES, self.buckets * 4096))
 
     def order(self) -> None:
-        counted = self.docs.mapInArrow(trimmed(_counts(self.buckets, self.k)), _COUNTED)
-        dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod("slice", F.lit(self.buckets)).cast("int")))
+        counted = self.docs.mapInArrow(trimmed(_counts(self.buckets, self.k, self.slice_bytes)), _COUNTED)
+        dealt = counted.repartition(self.buckets, F.coalesce("bucket", F.pmod(F.xxhash64("slice", "place"), F.lit(self.buckets)).cast("int")))
         told = materialize(dealt.mapInArrow(trimmed(_tally(self.least)), _TOLD), "order")
         self.members = told.where("sig is not null").select("doc_id", "sig", "n")
-        alone = told.where("alone is not null").select("slice", "alone").repartition("slice").mapInArrow(trimmed(_summed), "slice long, place int, alone long")
+        alone = told.where("alone is not null").select("slice", "place", "alone").repartition("slice").mapInArrow(trimmed(_summed), "slice long, place int, alone long")
         # a set with few shared shingles can reach the threshold with none; copies share all of theirs
         own = told.where("n > 0 and doc_id is not null").select("slice", "place", "doc_id", "sig", "n", "cells").join(alone, ["slice", "place"])
         linked = (self.num + self.den) * (F.col("n") - F.col("alone")) >= self.num * (F.col("n") + F.ceil(F.col("n") * self.num / self.den))
-        self.nodes = materialize(own.where(linked).groupBy("sig").agg(F.first("n").alias("n"), F.min("doc_id").alias("rep"), F.first("cells").alias("cells"), F.first("alone").alias("alone")), "sets")
+        self.nodes = materialize(own.where(linked).groupBy("sig").agg(F.first("n").alias("n"), F.min("doc_id").alias("rep"), F.count("*").alias("rows"), F.first("cells").alias("cells"), F.first("alone").alias("alone")), "sets")
         total = told.where("token = -1").agg(F.sum("df")).first()[0] or 0
         most = max(self.least, -(-total // LISTED))
         listed = told.where((F.col("token") >= 0) & (F.col("df") >= most)).select("token", "df").toArrow()
@@ -381,47 +378,73 @@ class JaccardJoin:
         self.listed = self.spark.sparkContext.broadcast((tokens[by].tobytes(), df[by].tobytes(), self.buckets))
 
     def candidates(self) -> DataFrame:
-        named = self._filter(self.nodes.select("rep"))
+        """Pairs of each posting group's sets with its pivot, the set of most frequent content (ties by name)."""
+        docs, named = self._named(self.nodes.select("rep"))
         schema = "token long, sig long, n int, rest int, share int"
-        posts = self.docs.mapInArrow(trimmed(_postings(self.listed, named, self.k, self.num, self.den)), schema)
+        posts = docs.mapInArrow(trimmed(_postings(self.listed, named, self.k, self.num, self.den)), schema)
         # an overlap is at most what a set shares with any text
-        posts = posts.join(self.nodes.select("sig", (F.col("n") - F.col("alone")).cast("int").alias("shared")), "sig").withColumn("rest", F.least("rest", "shared")).drop("shared")
-        live = posts.select("token", "sig", "n", "rest", "share").repartition("token").sortWithinPartitions("token", F.desc("share"), "sig").mapInArrow(trimmed(_pivots), _LIVE)
-        self.live = materialize(live, "postings")
+        posts = posts.join(self.nodes.select("sig", (F.col("n") - F.col("alone")).cast("int").alias("shared")), "sig")
+        posts = materialize(posts.select("token", "sig", "n", F.least("rest", "shared").alias("rest"), "share"), "postings")
+        first = F.min(F.struct((-F.col("share")).alias("share"), "sig", "n", "rest")).alias("first")
+        groups = posts.groupBy("token").agg(first, F.min("sig").alias("lo"), F.max("sig").alias("hi"), F.count("*").alias("rows")).where("lo <> hi")
+        self.groups = materialize(groups.select("token", "rows", F.col("first.sig").alias("pivot"), F.col("first.n").alias("pn"), F.col("first.rest").alias("pr")), "groups")
+        self.live = materialize(salted_join(posts, self.groups.drop("rows"), "token", "sig", counts=self.groups).drop("share"), "live")
         enough = self._can_link("n", "rest", "pn", "pr")
         return self.live.where("sig <> pivot").where(enough).select(F.least("sig", "pivot").alias("a"), F.greatest("sig", "pivot").alias("b")).distinct()
 
-    def _filter(self, reps: DataFrame):
-        """A bit filter of fixed size over document ids, to leave texts untouched that no later step needs; false hits cost time only."""
+    def _named(self, reps: DataFrame):
+        """(documents, filter) that leave texts untouched which no later step needs.
+
+        Up to ``BROADCAST_IDS`` ids go to a semi-join, so that no other text leaves the JVM; beyond, a bit filter of
+        fixed size goes to the workers, whose false hits cost time only.
+        """
+        reps = reps.distinct()
+        if reps.count() <= BROADCAST_IDS:
+            return self.docs.join(F.broadcast(reps.withColumnRenamed("rep", "doc_id")), "doc_id", "left_semi").select("doc_id", "text"), None
         rows = reps.mapInArrow(trimmed(_filter_words), "at long, bits long").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
         bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
         bits[rows.column(0).to_numpy()] = rows.column(1).to_numpy()
-        return self.spark.sparkContext.broadcast(bits.tobytes())
+        return self.docs, self.spark.sparkContext.broadcast(bits.tobytes())
 
     def _can_link(self, n: str, rest: str, m: str, more: str):
         """Length and position bounds of two sets that share a prefix shingle."""
         return (self.den * F.least(n, m) >= self.num * F.greatest(n, m)) & ((self.num + self.den) * F.least(rest, more) >= self.num * (F.col(n) + F.col(m)))
 
     def closing(self, comps: DataFrame) -> DataFrame:
-        """Pairs that may still link different components, each group in cells of bounded size."""
+        """Pairs that may still link different components, each group in cells of bounded size.
+
+        A group that holds a large share of all rows is cut into more cells than its size alone asks for, so that its
+        pairs are dealt over all tasks.
+        """
         mixed = self.live.select("token", "sig", "n", "rest").join(comps, "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
-        open_ = mixed.groupBy("token").agg(F.count("*").alias("rows"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi")
-        cells = open_.select("token", F.ceil(F.col("rows") / self.cell_rows).cast("int").alias("s"))
-        dealt = mixed.join(cells, "token").withColumn("side", F.pmod(F.xxhash64("sig"), F.col("s")).cast("int")).withColumn("t", F.explode(F.sequence(F.lit(0), F.col("s") - 1)))
+        mixed = materialize(mixed, "mixed")
+        open_ = materialize(mixed.groupBy("token").agg(F.count("*").alias("rows"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi"), "open")
+        total = open_.agg(F.sum("rows")).first()[0] or 1
+        rows = F.col("rows")
+        share = F.least(F.ceil(rows / CELL_LEAST), F.ceil(F.sqrt(rows * (8.0 * self.partitions / total))))
+        cells = open_.select("token", F.greatest(F.ceil(rows / self.cell_rows), share).cast("int").alias("s"))
+        dealt = salted_join(mixed, cells, "token", "sig", counts=open_).withColumn("side", F.pmod(F.xxhash64("sig"), F.col("s")).cast("int")).withColumn("t", F.explode(F.sequence(F.lit(0), F.col("s") - 1)))
         dealt = dealt.withColumn("cell", F.least("side", "t") * F.col("s") + F.greatest("side", "t")).select("token", "cell", "side", "sig", "n", "rest", "comp")
         return dealt.repartition("token", "cell").sortWithinPartitions("token", "cell", "n", "sig").mapInArrow(trimmed(_closing(self.num, self.den)), "a long, b long").distinct()
 
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """The links among candidate pairs (a, b, both, union)."""
-        a, b = (self.nodes.drop("alone").withColumnsRenamed({"sig": x, "n": f"n{x}", "rep": f"r{x}", "cells": f"c{x}"}) for x in "ab")
-        pairs = pairs.join(a, "a").join(b, "b").where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb"))
+        """The links among candidate pairs (a, b, both, union). A set in very many pairs (a pivot) is salted."""
+        a, b = (self.nodes.select(F.col("sig").alias(x), F.col("n").alias(f"n{x}"), F.col("rep").alias(f"r{x}"), F.col("cells").alias(f"c{x}")) for x in "ab")
+        pairs = materialize(pairs, "candidates")
+        if pairs.isEmpty():
+            return self.spark.createDataFrame([], "a long, b long, both long, union long")
+        per_b = pairs.groupBy("b").agg(F.count("*").alias("rows"))
+        pairs = salted_join(salted_join(pairs, a, "a", "b"), b, "b", "a", counts=per_b).where(self.den * F.least("na", "nb") >= self.num * F.greatest("na", "nb"))
         pairs = pairs.select("a", "b", "na", "nb", "ra", "rb", "ca", "cb").mapInArrow(trimmed(_bounded(self.num, self.den)), "a long, b long, na long, nb long, ra long, rb long")
         pairs = materialize(pairs, "pairs")
-        named = self._filter(pairs.select(F.explode(F.array("ra", "rb")).alias("rep")).distinct())
-        segs = self.docs.mapInArrow(trimmed(_segments(self.listed, named, self.k)), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
+        docs, named = self._named(pairs.select(F.explode(F.array("ra", "rb")).alias("rep")))
+        segs = docs.mapInArrow(trimmed(_segments(self.listed, named, self.k)), "sig long, frag int, seg binary").groupBy("sig", "frag").agg(F.first("seg").alias("seg"))
         segs = materialize(segs, "segments")
-        left = pairs.select("a", "b").join(segs.withColumnsRenamed({"sig": "a", "seg": "x"}), "a")
-        joined = left.join(segs.withColumnsRenamed({"sig": "b", "seg": "y"}), ["b", "frag"]).select("a", "b", "x", "y")
+        own = pairs.select("a", "b", F.explode(F.sequence(F.lit(0), F.lit(FRAGMENTS - 1))).alias("frag"))
+        own = own.withColumns({"u": F.xxhash64("a", "frag"), "v": F.xxhash64("b", "frag")})
+        own = materialize(own, "parts-of-pairs")
+        left = salted_join(own, segs.select(F.xxhash64("sig", "frag").alias("u"), F.col("sig").alias("ua"), F.col("frag").alias("uf"), F.col("seg").alias("x")), "u", "b").where("ua = a and uf = frag")
+        joined = salted_join(left, segs.select(F.xxhash64("sig", "frag").alias("v"), F.col("sig").alias("vb"), F.col("frag").alias("vf"), F.col("seg").alias("y")), "v", "a", counts=own.groupBy("v").agg(F.count("*").alias("rows"))).where("vb = b and vf = frag").select("a", "b", "x", "y")
         part = joined.mapInArrow(trimmed(_partial_overlaps), "a long, b long, part long")
         both = part.groupBy("a", "b").agg(F.sum("part").alias("both"))
         links = both.join(pairs.select("a", "b", "na", "nb"), ["a", "b"]).withColumn("union", F.col("na") + F.col("nb") - F.col("both"))
@@ -431,15 +454,20 @@ class JaccardJoin:
         """(doc_id, n_shingles, component_id, sig) for every row."""
         self.order()
         links = self.verified(self.candidates())
-        comps = star_components(links, "a", "b").withColumnRenamed("vid", "sig")
+        comps = materialize(star_components(links, "a", "b").withColumnRenamed("vid", "sig"), "classes")
         more = self.verified(self.closing(comps))
         if not more.isEmpty():
             links = links.unionByName(more)
-            comps = star_components(links, "a", "b").withColumnRenamed("vid", "sig")
+            comps = materialize(star_components(links, "a", "b").withColumnRenamed("vid", "sig"), "classes")
         self.links = links
-        known = self.members.where("n > 0 and doc_id is not null").join(comps, "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
-        least = known.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
-        linked = known.join(least, "comp").select("doc_id", F.col("n").alias("n_shingles"), "component_id", "sig")
+        known = self.members.where("n > 0 and doc_id is not null")
+        # first the least id of each component over its sets, then of each set over its rows: both may hold most of all rows
+        sets = materialize(known.groupBy("sig").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows")), "names")
+        named = comps.join(sets, "sig")
+        least = materialize(named.groupBy("comp").agg(F.min("rep").alias("component_id"), F.count("*").alias("rows")), "least")
+        grouped = salted_join(comps, least.select("comp", "component_id"), "comp", "sig", counts=least).select("sig", "component_id")
+        ids = materialize(sets.join(grouped, "sig", "left").select("sig", F.coalesce("component_id", "rep").alias("component_id"), "rows"), "component-ids")
+        linked = salted_join(known, ids.drop("rows"), "sig", "doc_id", counts=ids).select("doc_id", F.col("n").alias("n_shingles"), "component_id", "sig")
         lone = self.members.where("n = 0 or doc_id is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), "sig")
         return linked.unionByName(lone)
 
