@@ -2,25 +2,36 @@
 
 A batch holds signed changes: inserts (+), deletes (-) and revised counts (the
 difference). Its changes are summed by source, language and tokenizer version
-and committed as one folder of signed totals. Reading adds the committed
-folders, so totals are never rewritten in place and a batch is either there or
-not: a folder counts once its ``_SUCCESS`` marker exists (written last), and
-committing a batch id again finds it and does nothing, or overwrites what an
-interrupted writer left. Compaction folds many batches into one the same way.
+and written as a folder of signed totals of its own; the batch is committed by
+one marker file, named by a hash of the batch id and moved into place by a
+rename that fails where the marker exists. So a batch is either there or not,
+two writers of one id cannot both commit, and what an interrupted writer left is
+never read. Reading adds the folders that markers name.
+
+Compaction writes the totals of all committed batches as one folder and then a
+snapshot, a table of the markers that it took in; readers take the newest
+snapshot and the batches that it does not list. Markers stay, as the record of
+all ids ever committed, so any number of batches can be folded and a replay is
+still found. Folders that a snapshot took in are removed after it; a reader that
+planned before that and runs after it fails and must read again.
 
 Defined results: null and empty texts have no tokens but count as documents;
 null source or language are groups of their own; a delete of an earlier insert
 cancels it; groups whose documents and tokens are both zero are not shown;
 repeated rows are documents of their own; an empty batch commits nothing but its
-id; extra columns are ignored.
+id; any text is a batch id; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import base64
+import hashlib
+import json
+import uuid
 from pathlib import Path
 
 import pyarrow as pa
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -59,7 +70,6 @@ def _pieces(text: str):
 def _counted(versions: tuple[str, ...], folder: str):
     def run(batches):
         encoder = _encoder(folder) if "bytebpe50k-1" in versions else None
-        known: dict[str, int] = {}
         for batch in batches:
             for part in slices(batch, "text"):
                 cols = [part.column(part.schema.get_field_index(c)) for c in ("source", "lang", "sign")]
@@ -67,13 +77,13 @@ def _counted(versions: tuple[str, ...], folder: str):
                     if v == "words-1":
                         n = count_words(*utf8(part.column(part.schema.get_field_index("text"))), SPACED)
                     else:
-                        n = [_tokens(t, encoder, known) for t in part.column(part.schema.get_field_index("text")).to_pylist()]
+                        n = [_tokens(t, encoder) for t in part.column(part.schema.get_field_index("text")).to_pylist()]
                     yield pa.RecordBatch.from_arrays([cols[0], cols[1], pa.array([v] * part.num_rows), cols[2], pa.array(n, pa.int64())], names=["source", "lang", "tokenizer", "sign", "n"])
 
     return run
 
 
-def _tokens(text: str | None, encoder, known: dict[str, int]) -> int:
+def _tokens(text: str | None, encoder) -> int:
     return sum(len(encoder.encode_ordinary(p)) for p in _pieces(text)) if text else 0
 
 
@@ -90,45 +100,92 @@ class TokenRollup:
 
     def __init__(self, spark: SparkSession, root: str):
         self.spark, self.root = spark, root.rstrip("/")
-        jvm = spark.sparkContext._jvm
-        self._path = jvm.org.apache.hadoop.fs.Path
-        self._fs = self._path(self.root).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        self._fs_package = spark.sparkContext._jvm.org.apache.hadoop.fs
+        conf = spark.sparkContext._jsc.hadoopConfiguration()
+        self._fs = self._path("").getFileSystem(conf)
+        self._context = self._fs_package.FileContext.getFileContext(self._fs.getUri(), conf)
 
-    def _folder(self, batch: str) -> str:
-        return f"{self.root}/batch={batch}"
+    def _path(self, name: str):
+        return self._fs_package.Path(f"{self.root}/{name}" if name else self.root)
 
-    def committed(self) -> list[str]:
-        if not self._fs.exists(self._path(self.root)):
+    def _names(self, folder: str) -> list[str]:
+        if not self._fs.exists(self._path(folder)):
             return []
-        names = [s.getPath().getName() for s in self._fs.listStatus(self._path(self.root))]
-        return sorted(n[6:] for n in names if n.startswith("batch=") and self._fs.exists(self._path(f"{self.root}/{n}/_SUCCESS")))
+        return sorted(s.getPath().getName() for s in self._fs.listStatus(self._path(folder)))
+
+    def _publish(self, name: str, content: dict) -> bool:
+        """Write a small file whole and move it to ``name``; False if that is taken."""
+        waiting = f"waiting/{uuid.uuid4().hex}"
+        for folder in ("waiting", name.partition("/")[0]):
+            self._fs.mkdirs(self._path(folder))
+        out = self._fs.create(self._path(waiting), False)
+        out.write(bytearray(json.dumps(content).encode()))
+        out.close()
+        none = self.spark.sparkContext._gateway.new_array(getattr(self._fs_package, "Options$Rename"), 0)
+        try:
+            self._context.rename(self._path(waiting), self._path(name), none)
+        except Py4JJavaError as e:
+            self._fs.delete(self._path(waiting), False)
+            if "FileAlreadyExistsException" in e.java_exception.getClass().getName():
+                return False
+            raise
+        return True
+
+    @staticmethod
+    def _marker(batch: str) -> str:
+        return f"batches/{hashlib.sha256(batch.encode()).hexdigest()}.json"
+
+    def committed(self, batch: str) -> bool:
+        return self._fs.exists(self._path(self._marker(batch)))
 
     def commit(self, batch: str, totals: DataFrame) -> bool:
-        """Commit signed totals under a batch id; False if that id was committed before (by itself or within a compaction)."""
-        if batch in self.committed() or batch in self._folded():
+        """Commit signed totals under a batch id; False if that id was committed before, by whomever."""
+        if self.committed(batch):
             return False
-        totals.select("source", "lang", "tokenizer", "docs", "tokens").write.mode("overwrite").parquet(self._folder(batch))
-        return True
-
-    def _folded(self) -> set[str]:
-        """Ids that compactions have taken in: their names are part of the compaction's id."""
-        return {x for b in self.committed() if b.startswith("fold.") for x in b[5:].split("+")}
+        data = uuid.uuid4().hex
+        totals.select("source", "lang", "tokenizer", "docs", "tokens").write.parquet(f"{self.root}/data/{data}")
+        done = self._publish(self._marker(batch), {"batch": batch, "data": data})
+        if not done:
+            self._fs.delete(self._path(f"data/{data}"), True)
+        return done
+
+    def _state(self) -> tuple[int, str | None, list[str]]:
+        """(snapshots so far, the newest one's data, data folders of the batches that it does not list)."""
+        shots = [int(n.partition(".")[0]) for n in self._names("snapshots")]
+        last, data, folded = max(shots, default=0), None, None
+        if last:
+            row = self.spark.read.schema("data string, folded string").json(f"{self.root}/snapshots/{last:012d}.json").first()
+            data, folded = row["data"], self.spark.read.schema("data string").parquet(f"{self.root}/folded/{row['folded']}")
+        if not self._names("batches"):
+            return last, data, []
+        live = self.spark.read.schema("batch string, data string").json(f"{self.root}/batches").select("data")
+        if folded is not None:
+            live = live.join(folded, "data", "left_anti")
+        return last, data, sorted(r[0] for r in live.collect())
 
     def compact(self) -> None:
-        """Fold all batches into one folder, then remove them; readers ignore batches that a committed fold names."""
-        own = [b for b in self.committed() if b not in self._folded()]
-        if len(own) > 1:
-            names = sorted({x for b in own for x in (b[5:].split("+") if b.startswith("fold.") else [b])})
-            self.commit("fold." + "+".join(names), self.totals())
-            for b in own:
-                self._fs.delete(self._path(self._folder(b)), True)
+        """Fold all batches into one folder and publish a snapshot that lists them; a second compaction at the same time gives way."""
+        last, data, live = self._state()
+        if len(live) + (data is not None) < 2:
+            return
+        new, folded = uuid.uuid4().hex, uuid.uuid4().hex
+        self._sum([*live, *([data] if data else [])]).write.parquet(f"{self.root}/data/{new}")
+        listed = self.spark.createDataFrame([(x,) for x in live], "data string")
+        if last:
+            old = self.spark.read.schema("data string, folded string").json(f"{self.root}/snapshots/{last:012d}.json").first()["folded"]
+            listed = listed.unionByName(self.spark.read.schema("data string").parquet(f"{self.root}/folded/{old}"))
+        listed.write.parquet(f"{self.root}/folded/{folded}")
+        if not self._publish(f"snapshots/{last + 1:012d}.json", {"data": new, "folded": folded}):
+            self._fs.delete(self._path(f"data/{new}"), True)
+            return
+        for old in [*live, *([data] if data else [])]:
+            self._fs.delete(self._path(f"data/{old}"), True)
+
+    def _sum(self, folders: list[str]) -> DataFrame:
+        rows = self.spark.read.schema(_SCHEMA).parquet(*[f"{self.root}/data/{x}" for x in folders])
+        return rows.groupBy("source", "lang", "tokenizer").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens")).where("docs <> 0 or tokens <> 0")
 
     def totals(self) -> DataFrame:
-        folds = [b for b in self.committed() if b.startswith("fold.")]
-        widest = max(folds, key=lambda b: b.count("+"), default=None)
-        inner = set(widest[5:].split("+")) if widest else set()
-        live = [b for b in self.committed() if b == widest or (b not in inner and b not in folds)]
-        if not live:
-            return self.spark.createDataFrame([], _SCHEMA)
-        rows = self.spark.read.schema(_SCHEMA).parquet(*[self._folder(b) for b in live])
-        return rows.groupBy("source", "lang", "tokenizer").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens")).where("docs <> 0 or tokens <> 0")
+        _, data, live = self._state()
+        folders = [*live, *([data] if data else [])]
+        return self._sum(folders) if folders else self.spark.createDataFrame([], _SCHEMA)
