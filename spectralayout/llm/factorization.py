@@ -198,7 +198,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", modul
 
 
 def score_toxicity(docs: DataFrame, model: FactorizationMachine, keep: list[str], text: str = "text") -> DataFrame:
-    """``keep`` columns and ``toxic_score``."""
+    """``keep`` columns and ``toxic_score``; a kept column of that name is replaced."""
+    keep = [c for c in keep if c.lower() != "toxic_score"]
     base, own_text = carried(docs, keep, text)
     bc = docs.sparkSession.sparkContext.broadcast(model)
     return base.mapInArrow(_score(bc, keep, own_text), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField("toxic_score", T.DoubleType())]))

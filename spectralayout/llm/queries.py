@@ -11,10 +11,10 @@ from ..storage import shared_folder
 from .cascade import BloomCascade, Rule, host_of, matching_rule, path_of
 from .factorization import fit_toxicity, score_toxicity
 from .labelled import held_out
-from .lines import MIN_PAGES, RATIO, drop_boilerplate
-from .mixture import mix_sources
+from .lines import RATIO, REPEATED, boilerplate, drop_boilerplate
+from .mixture import mix_scored, mix_sources
 from .onebit import nearest
-from .rollup import TokenRollup, signed_totals
+from .rollup import VERSIONS, TokenRollup, signed_totals
 from .rules import fit_quality, score_quality
 from .secrets import joined, scan
 from .setjoin import near_duplicate_components
@@ -90,39 +90,66 @@ def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(joined(base).cast("binary"), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
 
 
-def op9_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Token totals after loading all documents, a replay of that batch, revisions and withdrawals.
-
-    Revised are texts with runs of spaces, which become one space; withdrawn are
-    texts of fewer than three words.
-    """
+def _rollup(spark: SparkSession, sf_dir: str, versions: tuple[str, ...]) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("source", "lang", "text")
     rollup = TokenRollup(spark, f"{shared_folder(spark)}/rollup-{uuid.uuid4().hex}")
-    load = signed_totals(docs.withColumn("sign", F.lit(1)))
+    load = signed_totals(docs.withColumn("sign", F.lit(1)), versions)
     rollup.commit("load", load)
     rollup.commit("load", load)
-    short = F.size(F.split(F.trim(F.regexp_replace("text", r"[\x09-\x0D ]+", " ")), " ")) < 3
+    short = F.coalesce(F.size(F.split(F.trim(F.regexp_replace("text", r"[\x09-\x0D ]+", " ")), " ")) < 3, F.lit(True))
     revised = docs.where(F.col("text").contains("  ") & ~short)
     changes = revised.withColumn("sign", F.lit(-1)).unionByName(revised.withColumn("text", F.regexp_replace("text", " +", " ")).withColumn("sign", F.lit(1)))
-    rollup.commit("revised", signed_totals(changes))
-    rollup.commit("withdrawn", signed_totals(docs.where(short).withColumn("sign", F.lit(-1))))
+    rollup.commit("revised", signed_totals(changes, versions))
+    rollup.commit("withdrawn", signed_totals(docs.where(short).withColumn("sign", F.lit(-1)), versions))
     return rollup.totals()
 
 
+def op9_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token totals after loading all documents, a replay of that batch, revisions and withdrawals.
+
+    Revised are texts with runs of spaces, which become one space; withdrawn are
+    texts of fewer than three words.
+    """
+    return _rollup(spark, sf_dir, VERSIONS)
+
+
+def token_rollup_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same batches counted in words alone, which SQL can count too."""
+    return _rollup(spark, sf_dir, ("words-1",))
+
+
+def secret_base_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The secret scan's base kinds, which SQL can find too."""
+    return op8_secret_scan(spark, sf_dir).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256")
+
+
+def page_host_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Boilerplate of the hosts of ``pages``: the texts between tags that stand on a twentieth of a host's pages."""
+    pages = _table(spark, sf_dir, "pages").select(host_of(F.col("url")).alias("host"), F.regexp_replace("html", "<[^>]*>", "\n").alias("text"))
+    return boilerplate(pages, "host")
+
+
 def op10_source_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document's part in the mix."""
+    """Every document's part in the mix, sampled by the quality ensemble's score."""
     docs = _table(spark, sf_dir, "documents").select("doc_id", "source", "text")
-    mixed = mix_sources(docs, keep=["doc_id"])
+    model = fit_quality(docs, _table(spark, sf_dir, "labels"))
+    mixed = mix_scored(docs, model, ["doc_id"])
     return mixed.select("doc_id", F.col("mix_size").alias("size"), F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), F.col("mix_taken").alias("taken"))
 
 
+def mixture_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each source's size and target in the mix."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "source", "text")
+    return mix_sources(docs, keep=["source"]).groupBy("source").agg(F.max("mix_source_size").alias("source_size"), F.round(F.max("mix_target"), 6).alias("target"))
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_onebit_neighbours, op3_line_dedup, op4_ngram_jaccard, op5_toxicity_fm, op6_decontamination, op7_url_cascade, op8_secret_scan, op9_token_rollup, op10_source_mixture, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_onebit_neighbours, op3_line_dedup, op4_ngram_jaccard, op5_toxicity_fm, op6_decontamination, op7_url_cascade, op8_secret_scan, op9_token_rollup, op10_source_mixture, pipeline, token_rollup_words, secret_base_spans, page_host_lines, mixture_targets)}
 
 _ASCII_LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -138,16 +165,59 @@ SELECT * FROM r WHERE rank <= 5
 
 _OP3 = f"""
 WITH pages AS (SELECT doc_id, source, text, string_split(text, chr(10)) AS parts FROM documents),
-lines AS (SELECT doc_id, source, unnest(parts) AS line, generate_subscripts(parts, 1) AS pos FROM pages),
-total AS (SELECT source, count(*) AS host_pages FROM documents GROUP BY source),
-bad AS (SELECT l.source, l.line FROM (SELECT source, trim(line, ' ') AS line, count(DISTINCT doc_id) AS n FROM lines WHERE trim(line, ' ') <> '' GROUP BY 1, 2) l
-        JOIN total t ON l.source IS NOT DISTINCT FROM t.source WHERE n >= {MIN_PAGES} AND n > {RATIO} * host_pages),
+lines AS (SELECT doc_id, source, text, unnest(parts) AS line, generate_subscripts(parts, 1) AS pos FROM pages),
+total AS (SELECT source, count(*) AS host_pages FROM (SELECT DISTINCT source, text FROM documents) GROUP BY source),
+bad AS (SELECT l.source, l.line FROM (SELECT source, trim(line, ' ') AS line, count(DISTINCT text) AS n FROM lines WHERE trim(line, ' ') <> '' GROUP BY 1, 2) l
+        JOIN total t ON l.source IS NOT DISTINCT FROM t.source WHERE n >= {REPEATED} AND n / host_pages >= {RATIO}),
 told AS (SELECT l.*, b.line IS NOT NULL AS dropped FROM lines l LEFT JOIN bad b ON l.source IS NOT DISTINCT FROM b.source AND trim(l.line, ' ') = b.line)
 SELECT p.doc_id, p.source, CAST(CASE WHEN p.text IS NULL THEN 0 ELSE count(t.pos) END AS BIGINT) AS n_lines, CAST(coalesce(sum(CASE WHEN t.dropped THEN 1 ELSE 0 END), 0) AS BIGINT) AS n_dropped,
   sha256(CASE WHEN p.text IS NULL THEN NULL ELSE coalesce(string_agg(t.line, chr(10) ORDER BY t.pos) FILTER (WHERE NOT t.dropped), '') END) AS text_sha256
 FROM pages p LEFT JOIN told t USING (doc_id) GROUP BY p.doc_id, p.source, p.text
 """
 
+_PAGE_HOSTS = f"""
+WITH p AS (SELECT DISTINCT coalesce(translate(regexp_extract(url, '^(?s:.*?)://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '') AS host, regexp_replace(html, '<[^>]*>', chr(10), 'g') AS text FROM pages),
+total AS (SELECT host, count(*) AS host_pages FROM p GROUP BY 1),
+lines AS (SELECT host, text, trim(unnest(string_split(text, chr(10))), ' ') AS line FROM p)
+SELECT host, line, count(DISTINCT text) AS pages, host_pages FROM lines JOIN total USING (host) WHERE line <> '' GROUP BY host, line, host_pages HAVING count(DISTINCT text) >= {REPEATED} AND count(DISTINCT text) / host_pages >= {RATIO}
+"""
+
+_WORDS = "len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))"
+
+#: Replays change nothing, revisions no words; withdrawn texts (fewer than three words) leave no trace.
+_ROLLUP_WORDS = f"SELECT source, lang, 'words-1' AS tokenizer, count(*) AS docs, CAST(sum({_WORDS}) AS BIGINT) AS tokens FROM documents WHERE {_WORDS} >= 3 GROUP BY source, lang"
+
+#: Places of matches: the lengths of all that precedes them, between and within matches.
+_KINDS = {
+    "assign": (r"""(?:(?i:password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?[A-Za-z0-9+/_.=-]+)""", r"""length(regexp_extract(m, '(?i:password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)', 1)) >= 6"""),
+    "access": ("AKIA[A-Z0-9]+", "length(m) >= 20"),
+    "hex": ("[0-9a-f]+", "length(m) >= 24"),
+}
+
+
+def _spans_sql() -> str:
+    parts = []
+    for place, (kind, (pattern, fits)) in enumerate(_KINDS.items()):
+        parts.append(
+            f"SELECT doc_id, '{kind}' AS kind, {place} AS place, start, start + length(m) AS stop FROM (SELECT doc_id, m, CAST(coalesce(list_sum(list_transform(gap[1:i], lambda x: length(x))), 0) + coalesce(list_sum(list_transform(ms[1:i - 1], lambda x: length(x))), 0) AS BIGINT) AS start "
+            f"FROM (SELECT doc_id, gap, ms, unnest(ms) AS m, generate_subscripts(ms, 1) AS i FROM (SELECT doc_id, regexp_split_to_array(text, '{pattern}') AS gap, regexp_extract_all(text, '{pattern}') AS ms FROM documents WHERE text IS NOT NULL))) WHERE {fits}"
+        )
+    return f"""
+WITH s AS ({" UNION ALL ".join(parts)}),
+j AS (SELECT doc_id, {", ".join(f"count(*) FILTER (WHERE kind = '{k}') AS n_{k}" for k in _KINDS)}, string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, place) AS spans FROM s GROUP BY doc_id)
+SELECT d.doc_id, {", ".join(f"coalesce(n_{k}, 0) AS n_{k}" for k in _KINDS)}, sha256(coalesce(spans, '')) AS base_sha256 FROM documents d LEFT JOIN j USING (doc_id)
+"""
+
+
+#: Shares by weight with a ceiling: in order of ceiling over weight, the sources before the first whose ceiling is above the common level stop at theirs.
+_TARGETS = f"""
+WITH s AS (SELECT source, CAST(sum({_WORDS}) AS BIGINT) AS size FROM documents GROUP BY source),
+w AS (SELECT *, 1 + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 AS weight FROM s),
+c AS (SELECT *, 3 * size / weight AS ratio, sum(size) OVER () AS total, coalesce(sum(3 * size) OVER o, 0) AS under, sum(weight) OVER () - coalesce(sum(weight) OVER o, 0) AS open FROM w WINDOW o AS (ORDER BY 3 * size / weight, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+l AS (SELECT arg_min((total - under) / open, ratio) AS level FROM c WHERE (total - under) / open <= ratio)
+SELECT source, size AS source_size, round(CASE WHEN level IS NULL OR ratio < level THEN 3.0 * size ELSE weight * level END, 6) AS target FROM c, l
+"""
+
 _OP6 = rf"""
 WITH d AS (SELECT doc_id, regexp_extract_all(coalesce({_ASCII_LOWER.format("text")}, ''), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
 b AS (SELECT CAST(item_id AS VARCHAR) AS item, regexp_extract_all(coalesce({_ASCII_LOWER.format("text")}, ''), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark),
@@ -183,4 +253,4 @@ reach(a, b) AS (SELECT doc_id, doc_id FROM documents UNION SELECT reach.a, two.b
 SELECT n.doc_id, n.n_shingles, min(reach.b) AS component_id FROM n JOIN reach ON n.doc_id = reach.a GROUP BY 1, 2
 """
 
-ORACLES = {"op2_onebit_neighbours": _OP2, "op3_line_dedup": _OP3, "op4_ngram_jaccard": _OP4, "op6_decontamination": _OP6, "op7_url_cascade": _OP7}
+ORACLES = {"op2_onebit_neighbours": _OP2, "op3_line_dedup": _OP3, "op4_ngram_jaccard": _OP4, "op6_decontamination": _OP6, "op7_url_cascade": _OP7, "token_rollup_words": _ROLLUP_WORDS, "secret_base_spans": _spans_sql(), "page_host_lines": _PAGE_HOSTS, "mixture_targets": _TARGETS}

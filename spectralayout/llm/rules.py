@@ -228,6 +228,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", modu
     return fit_rules(rows[[f"__s_{s}" for s in STATS]].to_numpy(), rows["y"].to_numpy())
 
 
-def score_quality(docs: DataFrame, model: RuleEnsemble, keep: list[str], text: str = "text") -> DataFrame:
-    """``keep`` columns and ``quality_score``."""
-    return with_statistics(docs, keep, text).select(*keep, model.score().alias("quality_score"))
+def score_quality(docs: DataFrame, model: RuleEnsemble, keep: list[str], text: str = "text", words: bool = False) -> DataFrame:
+    """``keep`` columns and ``quality_score``, with ``words`` also ``n_words``; kept columns of these names are replaced."""
+    keep = [c for c in keep if c.lower() not in ["quality_score"] + ["n_words"] * words]
+    more = [F.round(F.expm1("__s_log_words")).cast("long").alias("n_words")] * words
+    return with_statistics(docs, keep, text).select(*keep, model.score().alias("quality_score"), *more)

@@ -4,7 +4,7 @@ A fingerprint is the least k-gram hash of a sliding window of k-grams. With
 5-grams and windows of six, any ten consecutive words have exactly one such
 minimum, and equal words have equal minima: every shared span of ten words is
 found. Document windows whose fingerprint is one of the benchmark's are extended
-to the ten words and compared in full. Items of fewer words are one window each
+to the ten words and compared by a 64-bit hash of all ten. Items of fewer words are one window each
 and are looked for at their own length.
 
 The benchmark is read in blocks of proven size; each block's fingerprints are
@@ -13,7 +13,8 @@ broadcast and meet every document once, and a document's findings are merged.
 Defined results: null or wordless texts have no words and no hits; items without
 words are ignored; items without an id count as one unnamed item, a null at the
 end of the list; items with equal text are all named; repeated document
-rows are judged one by one; extra columns are ignored; empty tables give empty
+rows are judged one by one; kept columns named like a column of the result are
+replaced by it; empty tables give empty
 results or no hits.
 """
 
@@ -28,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..storage import materialize
 from .textkernel import ALNUM, carried, grams, mix, slices, trimmed, utf8, word_hashes
 
 _U = np.uint64
@@ -129,12 +131,13 @@ def _search(index_bc, keep: list[str], text: str):
 
 def find_overlaps(docs: DataFrame, benchmark: DataFrame, keep: list[str], text: str = "text", item: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """``keep`` columns of every document with ``n_words``, ``hit_runs`` (word ranges, end exclusive) and the ``items`` found."""
+    keep = [c for c in keep if c.lower() not in ("n_words", "hit_runs", "items")]
     tests = benchmark.select(F.col(item).cast("string").alias("item"), F.col(item_text).cast("string").alias("text")).where("text is not null")
     size = tests.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
     blocks = max(1, -(-size // block_bytes))
     base, own_text = carried(docs, keep, text)
     if blocks > 1:
-        base = base.withColumn("__row", F.monotonically_increasing_id())
+        base = materialize(base.withColumn("__row", F.monotonically_increasing_id()), "numbered")  # every pass must see the same numbers
     cols = keep + ["__row"] * (blocks > 1)
     schema = T.StructType([T.StructField(base.schema[c].name, base.schema[c].dataType) for c in cols] + [T.StructField("n_words", T.LongType()), T.StructField("hit_runs", T.ArrayType(T.ArrayType(T.LongType()))), T.StructField("items", T.ArrayType(T.StringType()))])
     passes = []

@@ -79,7 +79,7 @@ def test_jaccard_join_edges(spark):
 
 def test_line_dedup(spark):
     texts = [f"menu \nown {i}\n\nmenu\nlast" for i in range(10)] + ["menu\nother", None, ""]
-    out = lines.drop_boilerplate(docs_of(spark, texts, source=["a"] * 10 + ["b", "a", None]), counts=True, min_pages=3)
+    out = lines.drop_boilerplate(docs_of(spark, texts, source=["a"] * 10 + ["b", "a", None]), counts=True)
     got = {r.doc_id: (r.text, r.n_lines, r.n_dropped) for r in out.collect()}
     assert got[3] == ("own 3\n", 5, 3) and got[10] == ("menu\nother", 2, 0) and got[11] == (None, 0, 0) and got[12] == ("", 1, 0)
 
@@ -100,7 +100,7 @@ def test_line_dedup_reaches_its_share_and_counts_copies_once(spark):
     rows += [("small", f"page {i}" + "\nfoot" * (i < 3)) for i in range(10)] + [("small", "copied\ntext")] * 4 + [(None, "a\nx"), (None, "b\nx")]
     bad = brute_boilerplate(rows)
     assert bad == {("big", "menu"), ("small", "foot"), (None, "x")}
-    out = lines.drop_boilerplate(docs_of(spark, [t for _, t in rows], source=[s for s, _ in rows]), **lines.PIPELINE)
+    out = lines.drop_boilerplate(docs_of(spark, [t for _, t in rows], source=[s for s, _ in rows]))
     assert {r.doc_id: r.text for r in out.collect()} == {i: "\n".join(x for x in t.split("\n") if (s, x) not in bad) for i, (s, t) in enumerate(rows)}
 
 
@@ -157,13 +157,14 @@ def test_secrets(spark):
     assert f"github:2:{2 + len(good)}" in got[len(NASTY) + 3] and got[len(NASTY) + 3].count("github") == 1
 
 
-def test_mixture(spark):
+@pytest.mark.parametrize("options", [{}, {"steps": 1}, {"driver_sources": 1}])
+def test_mixture(spark, options):
     r = random.Random(4)
     sizes = {"a": [r.randrange(0, 400) for _ in range(200)], "b": [50] * 40, "é": [10] * 5, None: [0, 0]}
     rows = [(s, " ".join(["w"] * n)) for s, v in sizes.items() for n in v]
     df = docs_of(spark, [t for _, t in rows], source=[s for s, _ in rows])
-    one = mixture.mix_sources(df, keep=["doc_id", "source"], buckets=16).collect()
-    assert sorted(one) == sorted(mixture.mix_sources(df.repartition(5), keep=["doc_id", "source"], buckets=16).collect())
+    one = mixture.mix_sources(df, keep=["doc_id", "source"], **options).collect()
+    assert sorted(map(str, one)) == sorted(map(str, mixture.mix_sources(df.repartition(5), keep=["doc_id", "source"], **options).collect()))
     total = sum(sum(v) for v in sizes.values())
     taken, target = Counter(), {}
     for x in one:
@@ -178,6 +179,71 @@ def test_mixture(spark):
     assert all(x.mix_taken >= x.mix_size * int(target["b"] // 2000) for x in whole)
 
 
+def brute_taken(rows, target, sizes):
+    """(key, size) rows of one source to words taken, by whole epochs and then in key order."""
+    epochs = min(3, int(target // sizes)) if sizes else 0
+    left, out = min(sizes, max(0, int(target - epochs * sizes))), []
+    for _, n in sorted(rows):
+        out.append(epochs * n + min(n, left))
+        left -= min(n, left)
+    return sorted(out)
+
+
+def test_mixture_prefers_weight_and_matches_sorted_prefix_sums(spark):
+    from pyspark.sql import functions as F
+
+    rows = [(i, "ab"[i % 7 == 0], "w " * (1 + i % 40), [0.05, 1.0][i % 2]) for i in range(3000)] + [(None, "a", "null id", None), (None, "a", "null id", float("nan")), (5, None, "x y", 1.0)]
+    df = spark.createDataFrame(rows, "doc_id long, source string, text string, q double").withColumn("mix_size", F.lit(7)).withColumn("mix_taken", F.lit("x"))
+    keyed = df.withColumn("key", mixture.sampling_key(F.col("doc_id"), F.xxhash64("text"), F.col("q")))
+    got = mixture.mix_sources(keyed, weight="q").collect()
+    assert set(got[0].asDict()) == {"doc_id", "source", "text", "q", "key", *mixture.RESULT}
+    for s in ("a", "b", None):
+        own = [x for x in got if x.source == s]
+        assert sorted(x.mix_taken for x in own) == brute_taken([(x.key, x.mix_size) for x in own], own[0].mix_target, own[0].mix_source_size)
+    cut = [x for x in got if x.source == "a" and x.doc_id is not None]
+    share = lambda w: np.mean([x.mix_taken > 0 for x in cut if x.q == w])
+    assert share(1.0) > 3 * share(0.05) > 0
+    buckets = keyed.where("q = 0.05").groupBy(F.floor(F.log2("key") * mixture.STEPS)).count()
+    assert buckets.agg({"count": "max"}).first()[0] <= 20  # low weights are spread like others
+
+
+def test_tied_rows_of_a_mix_share_what_is_left(spark):
+    df = spark.createDataFrame([(None, "a", "one two three")] * 300 + [(1, "b", "w " * 2100)], "doc_id long, source string, text string")
+    got = mixture.mix_sources(df).collect()
+    a = [x.mix_taken for x in got if x.source == "a"]
+    assert len(set(a)) == 1 and abs(sum(a) - got[0].mix_target) <= 300 and sum(x.mix_taken for x in got if x.source == "b") == 2000
+
+
+def test_estimates_on_packed_bits():
+    rng = np.random.default_rng(0)
+    q, x = rng.standard_normal((20, 64)), rng.standard_normal((500, 64))
+    q, x = q / np.linalg.norm(q, axis=1)[:, None], x / np.linalg.norm(x, axis=1)[:, None]
+    turn = onebit.rotation(64)
+    code, fix = onebit.encode(x, turn)
+    words_ = np.ascontiguousarray(code).view(np.uint64)
+    p = onebit._Planes((q.astype(np.float32) @ turn.T) / np.float32(np.sqrt(len(turn))))
+    guess = p.estimates(slice(0, 20), words_, np.bitwise_count(words_).sum(1, dtype=np.int64)) / fix
+    signs = np.unpackbits(code, axis=1, bitorder="little") * 2.0 - 1
+    plain = (q @ turn.T / np.sqrt(len(turn))) @ signs.T / fix
+    assert np.abs(guess - plain).max() < 0.06  # what rounding to 16 levels costs
+    err = np.abs(guess - q @ x.T)
+    limit = onebit.BOUND * np.sqrt((1 - fix**2) / fix**2 / (len(turn) - 1) + (p.error[:, None] / fix) ** 2)
+    assert (err <= limit).mean() > 0.99
+
+
+def test_recall_on_the_given_vectors(spark, medium):
+    df = spark.read.parquet(f"{medium}/embeddings.parquet")
+    x = {r.vec_id: np.array(r.embedding, float) for r in df.collect()}
+    got = defaultdict(set)
+    for r in onebit.nearest(df, df.where("vec_id % 5 = 0"), block=40).collect():
+        got[r.query_id].add(r.vec_id)
+    hit = 0
+    for q in got:
+        s = {i: float(x[q] @ v / np.linalg.norm(x[q]) / np.linalg.norm(v)) for i, v in x.items() if i != q}
+        hit += len(got[q] & set(sorted(s, key=lambda i: (-s[i], i))[:5]))
+    assert len(got) == sum(i % 5 == 0 for i in x) and hit >= 0.98 * 5 * len(got)
+
+
 def test_nearest_recall(spark):
     rng = np.random.default_rng(1)
     x = rng.standard_normal((3000, 32))
@@ -317,16 +383,39 @@ def test_rollup_is_idempotent(spark, tmp_path):
     docs = spark.createDataFrame([("a", "en", "one two"), ("a", "en", None), (None, "fr", "trois"), ("b", None, "x " * 70_000)], "source string, lang string, text string")
     t = rollup.TokenRollup(spark, f"file://{tmp_path}/r")
     plus, minus = rollup.signed_totals(docs.selectExpr("*", "1 as sign"), ("words-1",)), rollup.signed_totals(docs.where("source = 'b'").selectExpr("*", "-1 as sign"), ("words-1",))
-    assert t.commit("1", plus) and not t.commit("1", plus) and t.commit("2", minus)
-    want = [("None", "fr", 1, 1), ("a", "en", 2, 2)]
     read = lambda: sorted((str(r.source), str(r.lang), r.docs, r.tokens) for r in t.totals().collect())
+    assert read() == [] and t.commit("1", plus) and not t.commit("1", plus) and t.commit("2", minus)
+    want = [("None", "fr", 1, 1), ("a", "en", 2, 2)]
     assert read() == want
     t.compact()
     assert read() == want and not t.commit("2", minus) and t.commit("3", plus)
     assert ("b", "None", 1, 70_000) in read()
     long = "word " * 60_000
     enc = rollup._encoder(rollup.TOKENIZERS)
-    assert rollup._tokens(long, enc, {}) == len(enc.encode_ordinary(long))
+    assert rollup._tokens(long, enc) == len(enc.encode_ordinary(long))
+
+
+def test_rollup_takes_any_id_and_any_number_of_batches(spark, tmp_path):
+    t = rollup.TokenRollup(spark, f"file://{tmp_path}/r")
+    one = spark.createDataFrame([("a", "en", "words-1", 1, 10)], rollup._SCHEMA).coalesce(1)
+    ids = ["a+b", "a", "b", "../up", "fold.a", "é/ü", "", "x" * 5000, *map(str, range(30))]
+    for i, batch in enumerate(ids):
+        assert t.commit(batch, one)
+        if i % 9 == 8:
+            t.compact()
+    t.compact()
+    assert not any(t.commit(b, one) for b in ids[::7]) and [tuple(r) for r in t.totals().collect()] == [("a", "en", "words-1", len(ids), 10 * len(ids))]
+    t.compact()
+    assert t.totals().first().docs == len(ids)
+
+
+def test_a_second_writer_of_a_batch_does_not_commit(spark, tmp_path):
+    t, other = (rollup.TokenRollup(spark, f"file://{tmp_path}/r") for _ in range(2))
+    one = spark.createDataFrame([("a", "en", "words-1", 1, 10)], rollup._SCHEMA)
+    one.write.parquet(f"file://{tmp_path}/r/data/left-by-a-crash")
+    t.committed = lambda batch: not other.commit(batch, one)  # the other commits between this one's look and its own commit
+    assert not t.commit("1", one) and t.totals().first().docs == 1
+    assert sorted(p.name for p in (tmp_path / "r" / "waiting").iterdir() if not p.name.startswith(".")) == []
 
 
 def test_items_digest_of_none():

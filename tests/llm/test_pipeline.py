@@ -53,7 +53,7 @@ def test_jaccard_stage_keeps_one_row_of_each_component(spark):
 
 def test_the_other_stages_against_brute_force(spark, small):
     import corpus_pipeline
-    from spectralayout.llm import lines, rules
+    from spectralayout.llm import rules
     from tests.llm.test_operators import brute_boilerplate, brute_hits
 
     item = spark.read.parquet(f"{small}/benchmark.parquet").where("text is not null").orderBy("item_id").first()
@@ -79,4 +79,3 @@ def test_the_other_stages_against_brute_force(spark, small):
         assert len(target) == 1 and abs(sum(x.mix_taken for x in taken if x.source == s) - min(target)) <= 1
         assert abs(min(target) - sum(total.values()) * weight / 3) < 1e-6 and min(target) <= 3 * total[s]
     assert not Counter((x.doc_id, x.text, x.source) for x in taken) - Counter((i, t, s) for i, t, _, s, _ in rows if size(t))
-    assert lines.PIPELINE["inclusive"]
