@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..skew import salted_join
-from ..storage import materialize
+from ..storage import materialize, release
 
 
 def star_components(edges: DataFrame, a: str = "src", b: str = "dst", most_rounds: int = 60) -> DataFrame:
@@ -29,7 +29,8 @@ def star_components(edges: DataFrame, a: str = "src", b: str = "dst", most_round
         large = salted_join(both.where("y > x"), low.select("x", "m"), "x", "y", counts=low).select(F.col("y").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.inline(F.array(F.struct(F.greatest("v", "m").alias("u"), F.least("v", "m").alias("v")), F.struct("u", F.col("m").alias("v"))))).where("u <> v").distinct()
-        e = materialize(small, "star")
+        old, e = e, materialize(small, "star")
+        release(old)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == state:
             break
@@ -48,7 +49,8 @@ def label_components(edges: DataFrame, a: str = "src", b: str = "dst", most_roun
     state = materialize(e.groupBy(F.col("x").alias("vid")).agg(F.least(F.min("y"), F.col("x")).alias("comp")).withColumn("new", F.lit(True)), "labels")
     for _ in range(most_rounds):
         sent = e.join(state.where("new").select(F.col("vid").alias("y"), "comp"), "y").groupBy(F.col("x").alias("vid")).agg(F.min("comp").alias("got"))
-        state = materialize(state.drop("new").join(sent, "vid", "left").select("vid", F.least("comp", "got").alias("comp"), F.coalesce(F.col("got") < F.col("comp"), F.lit(False)).alias("new")), "labels")
+        old, state = state, materialize(state.drop("new").join(sent, "vid", "left").select("vid", F.least("comp", "got").alias("comp"), F.coalesce(F.col("got") < F.col("comp"), F.lit(False)).alias("new")), "labels")
+        release(old)
         if state.where("new").isEmpty():
             return state.select("vid", "comp")
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")
