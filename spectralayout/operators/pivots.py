@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..storage import materialize
 from .prep import Graph
-from .traverse import Csr, _table, local, multi_bfs, sssp
+from .traverse import Csr, _table, block_distances, local, multi_bfs
 
 
 def uniform(g: Graph, s: int, seed: int = 1) -> list[int]:
@@ -44,6 +44,8 @@ def distances(g: Graph, how: str = "farthest", s: int = 10, start: int = 0, seed
         while nxt and len(own) < s:
             for v in nxt:
                 found.append(run(v))
+                if (found[-1] < 0).any():
+                    raise ValueError("the graph is not connected")
                 low = found[-1] if low is None else np.minimum(low, found[-1])
             own += nxt
             k = min(per_round, s - len(own)) or 1
@@ -59,6 +61,8 @@ def distances(g: Graph, how: str = "farthest", s: int = 10, start: int = 0, seed
         own, table, nxt = [], None, [start]
         while nxt and len(own) < s:
             one = _many(g, nxt, weighted, tier)
+            if table is None and not one.where(F.array_min("dist") < 0).isEmpty():
+                raise ValueError("the graph is not connected")
             own += nxt
             table = one if table is None else table.join(one.withColumnRenamed("dist", "more"), "vid").select("vid", F.concat("dist", "more").alias("dist"))
             table = materialize(table, "pivots")
@@ -67,7 +71,10 @@ def distances(g: Graph, how: str = "farthest", s: int = 10, start: int = 0, seed
     own = given if how == "given" else uniform(g, s, seed) if how == "uniform" else by_degree(g, s, seed)
     if not own or how == "given" and g.vertices.where(F.col("vid").isin(own)).count() != len(set(own)):
         raise ValueError("a pivot is not a vertex of the graph")
-    return _many(g, own, weighted, tier), own
+    out = _many(g, own, weighted, tier)
+    if not out.where(F.array_min("dist") < 0).isEmpty():
+        raise ValueError("the graph is not connected")
+    return out, own
 
 
 def _many(g: Graph, sources: list[int], weighted: bool, tier: str) -> DataFrame:
@@ -78,12 +85,9 @@ def _many(g: Graph, sources: list[int], weighted: bool, tier: str) -> DataFrame:
         b = np.stack([csr.sssp(v, 8) for v in sources], 1) if weighted else csr.many_bfs(sources)
         rows = pa.FixedSizeListArray.from_arrays(pa.array(np.ascontiguousarray(b).ravel()), b.shape[1]).cast(pa.list_(pa.int64()))
         return g.edges.sparkSession.createDataFrame(pa.table({"vid": pa.array(np.arange(g.n)), "dist": rows}))
+    if weighted or tier == "blocks":
+        return materialize(block_distances(g, sources, weighted)[0], "distances")
     out = None
-    if weighted:
-        for v in sources:
-            one = sssp(g, v, tier=tier).select("vid", F.array("dist").alias("more"))
-            out = one.withColumnRenamed("more", "dist") if out is None else out.join(one, "vid").select("vid", F.concat("dist", "more").alias("dist"))
-        return out
     for at in range(0, len(sources), 62):
         one = multi_bfs(g, sources[at : at + 62]).select("vid", F.col("dist").cast("array<long>").alias("more"))
         out = one.withColumnRenamed("more", "dist") if out is None else out.join(one, "vid").select("vid", F.concat("dist", "more").alias("dist"))

@@ -106,6 +106,21 @@ def build(raw: DataFrame, src: str = "src", dst: str = "dst", connected: bool =
     return Graph(e, v, n, m)
 
 
+def validate(g: Graph) -> Graph:
+    """``g`` itself if it is what all operators assume: dense ids, canonical unique edges, positive lengths, one component; else an error."""
+    e = g.edges
+    bad = e.where("src >= dst or src < 0 or length < 1 or src is null or dst is null").count()
+    pairs = e.select("src", "dst").distinct().count()
+    lo, hi, n = g.vertices.agg(F.min("vid"), F.max("vid"), F.countDistinct("vid")).first()
+    ends = arcs(e).select("src").distinct()
+    stray = ends.join(g.vertices, ends.src == g.vertices.vid, "left_anti").count()
+    parts = star_components(e).select("comp").distinct().count()
+    faults = {"edges that are no canonical pairs or have lengths below 1": bad, "repeated edges": g.m - pairs, "ids that are not dense": int(n != g.n or g.n > 0 and (lo != 0 or hi != g.n - 1)), "ends without a vertex": stray, "further components": max(0, parts - 1)}
+    if any(faults.values()):
+        raise ValueError(", ".join(f"{v} {k}" for k, v in faults.items() if v))
+    return g
+
+
 def gaps(e: DataFrame) -> DataFrame:
     """Differences of consecutive sorted neighbours; deg - 1 rows a vertex, 2m - n in all."""
     w = Window.partitionBy("src").orderBy("dst")

@@ -3,12 +3,14 @@
 Two tiers. *Local*: a graph of at most ``LOCAL_EDGES`` edges goes to one process
 as compressed adjacency arrays, and a level is a few array operations.
 *Superstep*: any graph; a level is one join of the frontier with the arcs and one
-aggregate, state is written to the shared folder every level, and only counters
-reach the driver. ``tier='auto'`` picks by the checked edge count.
+aggregate, only what a level reached is written to the shared folder, and only
+counters reach the driver. *Block-wise*: any graph; ranges of vertices settle in
+one task each and exchange what leaves them, for graphs of many levels. ``tier='auto'`` picks by the checked edge count.
 """
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -16,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import materialize
+from ..storage import materialize, release, shared_folder
 from .prep import Graph, arcs
 
 LOCAL_EDGES = 4_000_000
@@ -155,31 +157,196 @@ def bfs(g: Graph, source: int, strategy: str = "auto", tier: str = "auto", most:
     if local(g, tier):
         d = Csr.of(g).bfs(source, strategy, most)
         return _table(g.edges.sparkSession, {"vid": np.flatnonzero(d >= 0), "dist": d[d >= 0]})
-    return multi_bfs(g, [source], most).select("vid", F.col("dist")[0].cast("long").alias("dist")).where("dist >= 0")
+    return bfs_steps(g, source, strategy, most)[0].select("vid", "dist")
+
+
+#: Frontier rows that are broadcast to the arcs (8 to 24 bytes each); larger ones are joined by a shuffle.
+BROADCAST_ROWS = 1_000_000
+
+
+def _level(base: str, level: int, rows: DataFrame) -> DataFrame:
+    """Write one level's rows below ``base`` and read them back."""
+    rows.write.mode("overwrite").parquet(f"{base}/level={level}")
+    return rows.sparkSession.read.schema(rows.schema).parquet(f"{base}/level={level}")
+
+
+def _near(rows: DataFrame, count: int) -> DataFrame:
+    return F.broadcast(rows) if count <= BROADCAST_ROWS else rows
 
 
 def multi_bfs(g: Graph, sources: list[int], most: int | None = None) -> DataFrame:
-    """(vid, dist array) for up to 62 sources that advance together: a vertex keeps a bit mask of the sources that reached it."""
+    """(vid, dist array) for up to 62 sources that advance together: a vertex keeps a bit mask of the sources that reached it.
+
+    A level writes the vertices that it reached and nothing else. In an undirected graph a vertex next to level k is
+    at level k - 1 or later, so the last two levels tell what is new and no table of all vertices is read or written
+    before the end, when the levels are put together in one aggregate.
+    """
     if not 0 < len(sources) <= 62:
         raise ValueError("1 to 62 sources a call")
     spark, a = g.edges.sparkSession, materialize(arcs(g.edges).select("src", "dst").repartition("src"), "arcs")
-    start = spark.createDataFrame([(int(v), sum(1 << i for i, s in enumerate(sources) if s == v)) for v in dict.fromkeys(sources)], "vid long, new long")
-    none = F.array(*[F.lit(-1)] * len(sources))
+    base = f"{shared_folder(spark)}/levels-{uuid.uuid4().hex}"
+    start = spark.createDataFrame([(int(v), sum(1 << i for i, s in enumerate(sources) if s == v)) for v in dict.fromkeys(sources)], "vid long, mask long")
+    front = _level(base, 0, start)
+    before, count, level = front.limit(0), len(set(sources)), 0
+    while count and (most is None or level < most):
+        level += 1
+        sent = a.join(_near(front.withColumnsRenamed({"vid": "src"}), count), "src").groupBy(F.col("dst").alias("vid")).agg(F.bit_or("mask").alias("mask"))
+        seen = front.unionByName(before).groupBy("vid").agg(F.bit_or("mask").alias("seen"))
+        new = sent.join(seen, "vid", "left").select("vid", F.expr("mask & ~coalesce(seen, 0L)").alias("mask")).where("mask <> 0")
+        before, front = front, _level(base, level, new)
+        count = front.count()
+    return _assembled(g, spark.read.schema("vid long, mask long, level int").parquet(base), len(sources))
+
+
+def _assembled(g: Graph, levels: DataFrame, width: int) -> DataFrame:
+    at = [F.min(F.when(F.expr(f"(shiftright(mask, {i}) & 1) = 1"), F.col("level"))).alias(f"d{i}") for i in range(width)]
+    found = levels.groupBy("vid").agg(*at)
+    dist = F.array(*[F.coalesce(f"d{i}", F.lit(-1)).cast("int") for i in range(width)]).alias("dist")
+    return materialize(g.vertices.select("vid").join(found, "vid", "left").select("vid", dist), "bfs")
+
 
-    def levels(dist, new, level):
-        return F.expr(f"transform({dist}, (d, i) -> case when (shiftright({new}, i) & 1) = 1 then {level} else d end)")
+def bfs_steps(g: Graph, source: int, strategy: str = "auto", most: int | None = None) -> tuple[DataFrame, list[tuple[int, str, int, int]]]:
+    """(vid, dist, parent) and, for each level, (level, direction, vertices reached, arcs of the side that was looked from).
 
-    state = g.vertices.select("vid").join(F.broadcast(start), "vid", "left").select("vid", F.coalesce("new", F.lit(0)).cast("long").alias("new"), F.coalesce("new", F.lit(0)).cast("long").alias("seen"), none.alias("dist"))
-    state = materialize(state.select("vid", "new", "seen", levels("dist", "new", 0).alias("dist")), "bfs")
-    level = 0
-    while most is None or level < most:
+    Top-down joins the frontier with its arcs; bottom-up joins the arcs of what is not reached yet with the frontier.
+    ``auto`` goes bottom-up while the frontier's arcs are more than 1 / ``ALPHA`` of those that leave unreached vertices,
+    and back once it is smaller than n / ``BETA``. A parent is the neighbour of least id one level up, whichever way.
+    """
+    spark, a = g.edges.sparkSession, materialize(arcs(g.edges).select("src", "dst").repartition("src"), "arcs")
+    base, deg = f"{shared_folder(spark)}/levels-{uuid.uuid4().hex}", g.vertices.select("vid", F.col("deg").cast("long").alias("deg"))
+    schema = "vid long, parent long, deg long"
+    front = _level(base, 0, deg.where(F.col("vid") == source).select("vid", F.lit(None).cast("long").alias("parent"), "deg"))
+    before, log, up, left, level = front.limit(0), [], False, 2 * g.m, 0
+    count, out = front.agg(F.count("*"), F.coalesce(F.sum("deg"), F.lit(0))).first()
+    while count and (most is None or level < most):
         level += 1
-        sent = state.where("new <> 0").select(F.col("vid").alias("src"), "new").join(a, "src").groupBy(F.col("dst").alias("vid")).agg(F.bit_or("new").alias("got"))
-        state = state.drop("new").join(sent, "vid", "left").withColumn("new", F.expr("coalesce(got, 0L) & ~seen"))
-        state = materialize(state.select("vid", "new", F.expr("seen | new").alias("seen"), levels("dist", "new", level).alias("dist")), "bfs")
-        if state.where("new <> 0").isEmpty():
+        left -= out
+        if strategy == "auto":
+            up = (out > left / ALPHA) if not up else count > g.n / BETA
+        if up or strategy == "bottom_up":
+            rest = deg.join(spark.read.schema(schema).parquet(base), "vid", "left_anti")
+            looked, way = left, "bottom_up"
+            new = a.join(rest.select(F.col("vid").alias("src")), "src").join(_near(front.select(F.col("vid").alias("dst")), count), "dst").groupBy(F.col("src").alias("vid")).agg(F.min("dst").alias("parent"))
+        else:
+            looked, way = out, "top_down"
+            new = a.join(_near(front.select(F.col("vid").alias("src")), count), "src").groupBy(F.col("dst").alias("vid")).agg(F.min("src").alias("parent"))
+            new = new.join(front.select("vid").unionByName(before.select("vid")), "vid", "left_anti")
+        before, front = front, _level(base, level, new.join(deg, "vid").select("vid", "parent", "deg"))
+        count, out = front.agg(F.count("*"), F.coalesce(F.sum("deg"), F.lit(0))).first()
+        if count:
+            log.append((level, way, count, int(looked)))
+    found = spark.read.schema(schema + ", level int").parquet(base)
+    return found.select("vid", F.col("level").cast("long").alias("dist"), "parent"), log
+
+
+def parents(g: Graph, dist: DataFrame) -> DataFrame:
+    """(vid, dist, parent) of a traversal's distances: the neighbour of least id one level up, null for the source."""
+    near = arcs(g.edges).select("src", "dst").join(dist.select(F.col("vid").alias("src"), F.col("dist").alias("up")), "src").join(dist.select(F.col("vid").alias("dst"), F.col("dist").alias("own")), "dst")
+    best = near.where("up = own - 1").groupBy(F.col("dst").alias("vid")).agg(F.min("src").alias("parent"))
+    return dist.select("vid", "dist").join(best, "vid", "left")
+
+
+def bfs_per_task(g: Graph, sources: list[int], most_edges: int = LOCAL_EDGES) -> DataFrame:
+    """(source, vid, dist): one traversal a task, all at the same time, over adjacency arrays that every worker gets once.
+
+    The arrays are broadcast, so the graph must have at most ``most_edges`` edges; ``block_distances`` has no such bound.
+    """
+    spark, c = g.edges.sparkSession, Csr.of(g, most_edges)
+    bc = spark.sparkContext.broadcast(c)
+
+    def run(batches):
+        for batch in batches:
+            for v in batch.column(0).to_pylist():
+                d = bc.value.bfs(v)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(d), v)), pa.array(np.arange(len(d))), pa.array(d)], names=["source", "vid", "dist"])
+
+    own = spark.createDataFrame([(int(v),) for v in dict.fromkeys(sources)], "source long").repartition(max(1, len(set(sources))))
+    return own.mapInArrow(run, "source long, vid long, dist long").where("dist >= 0")
+
+
+#: Arcs that one block of a block-wise traversal holds in memory.
+BLOCK_ARCS = 4_000_000
+
+
+def _settle(n: int, blocks: int, sources: int, unit: bool):
+    """One block's turn: relax within the block until nothing falls, then tell other blocks what their vertices could have."""
+    def run(table: pa.Table) -> pa.Table:
+        block = table.column("block")[0].as_py()
+        lo, hi = -(-block * n // blocks), -(-(block + 1) * n // blocks)
+        kind, i, p, q, w = (table.column(c).to_numpy() for c in ("kind", "i", "p", "q", "w"))
+        far = np.iinfo(np.int64).max // 4
+        dist = np.full((sources, hi - lo), far, np.int64)
+        told = dist.copy()
+        old, new, arc = kind == 1, kind == 2, kind == 0
+        dist[i[old], p[old] - lo] = told[i[old], p[old] - lo] = w[old]
+        np.minimum.at(dist, (i[new], p[new] - lo), w[new])
+        by = np.argsort(p[arc], kind="stable")
+        src, dst, length = p[arc][by] - lo, q[arc][by], np.ones(len(by), np.int64) if unit else w[arc][by]
+        at = np.searchsorted(src, np.arange(hi - lo + 1))
+        inner = (dst >= lo) & (dst < hi)
+        rows, cols = np.nonzero(dist < told)
+        while len(rows):
+            size = at[cols + 1] - at[cols]
+            pos = np.repeat(np.arange(len(rows)), size)
+            e = at[cols][pos] + np.arange(size.sum()) - (np.cumsum(size) - size)[pos]
+            own = inner[e]
+            k, to, value = rows[pos][own], dst[e[own]] - lo, dist[rows[pos][own], cols[pos][own]] + length[e[own]]
+            better = value < dist[k, to]
+            k, to, value = k[better], to[better], value[better]
+            np.minimum.at(dist, (k, to), value)
+            flat = np.unique(k * (hi - lo) + to)
+            rows, cols = flat // max(hi - lo, 1), flat % max(hi - lo, 1)
+        r, c = np.nonzero(dist < far)
+        out = [(np.full(len(r), block), np.ones(len(r), np.int64), r, c + lo, dist[r, c])]
+        r, c = np.nonzero(dist < told)  # what fell goes over the arcs that leave the block
+        size = at[c + 1] - at[c]
+        pos = np.repeat(np.arange(len(r)), size)
+        e = at[c][pos] + np.arange(size.sum()) - (np.cumsum(size) - size)[pos]
+        cross = ~inner[e]
+        k, to, value = r[pos][cross], dst[e[cross]], dist[r[pos][cross], c[pos][cross]] + length[e[cross]]
+        if len(k):
+            by = np.lexsort((value, to, k))
+            first = np.concatenate([[True], (k[by][1:] != k[by][:-1]) | (to[by][1:] != to[by][:-1])])
+            k, to, value = k[by][first], to[by][first], value[by][first]
+            out.append((to * blocks // n, np.full(len(k), 2, np.int64), k, to, value))
+        cols_ = [np.concatenate([o[x] for o in out]).astype(np.int64) for x in range(5)]
+        return pa.table({"block": cols_[0], "kind": cols_[1], "i": cols_[2], "p": cols_[3], "w": cols_[4]})
+
+    return run
+
+
+def block_distances(g: Graph, sources: list[int], weighted: bool = False, blocks: int | None = None) -> tuple[DataFrame, int]:
+    """((vid, dist array), rounds): all sources together, by levels or lengths, in as many rounds as shortest paths cross blocks.
+
+    Vertices are cut into ranges of ids. In a round each block that got news settles its own vertices in one task and
+    sends what leaves it; blocks without news are not touched but for copying their distances. Graphs of long paths,
+    whose levels would each be a job, need few rounds when neighbours have near ids.
+    """
+    spark = g.edges.sparkSession
+    blocks = min(g.n, blocks or max(1, -(-2 * g.m // BLOCK_ARCS)))
+    own = arcs(g.edges).select((F.col("src") * blocks).alias("__b"), "src", "dst", "length").select(F.expr(f"__b div {g.n}").alias("block"), F.lit(0).cast("long").alias("kind"), F.lit(0).cast("long").alias("i"), F.col("src").alias("p"), F.col("dst").alias("q"), F.col("length").alias("w"))
+    own = materialize(own.repartition(max(blocks, 1), "block"), "blocks")
+    schema = "block long, kind long, i long, p long, w long"
+    state = materialize(spark.createDataFrame([(int(v) * blocks // g.n, 2, k, int(v), 0) for k, v in enumerate(sources)], schema), "block-state")
+    rounds = 0
+    while True:
+        news = state.where("kind = 2").select("block").distinct()
+        if news.isEmpty():
             break
-    return state.select("vid", "dist")
+        rounds += 1
+        live = state.join(F.broadcast(news), "block", "left_semi").withColumn("q", F.lit(0).cast("long"))
+        turn = live.unionByName(own.join(F.broadcast(news), "block", "left_semi")).groupBy("block").applyInArrow(_settle(g.n, blocks, len(sources), not weighted), schema)
+        old, state = state, materialize(state.join(F.broadcast(news), "block", "left_anti").unionByName(turn), "block-state")
+        release(old)
+    at = [F.min(F.when(F.col("i") == k, F.col("w"))).alias(f"d{k}") for k in range(len(sources))]
+    found = state.where("kind = 1").groupBy(F.col("p").alias("vid")).agg(*at)
+    dist = F.array(*[F.coalesce(f"d{k}", F.lit(-1)) for k in range(len(sources))]).alias("dist")
+    return g.vertices.select("vid").join(found, "vid", "left").select("vid", dist), rounds
+
+
+def multi_sssp(g: Graph, sources: list[int], blocks: int | None = None) -> DataFrame:
+    """(vid, dist array) over lengths, all sources in the same rounds."""
+    return block_distances(g, sources, True, blocks)[0]
 
 
 def ball(g: Graph, v: int, hops: int, tier: str = "auto") -> DataFrame:
