@@ -10,6 +10,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import materialize
 from .layout import Layout, spectral
 from .prep import Graph, arcs, build
 from .traverse import ball
@@ -28,14 +29,36 @@ def zoom(g: Graph, v: int, hops: int = 10, **options) -> tuple[Graph, Layout]:
 
 
 def coordinate_bisection(coords: DataFrame, levels: int = 2) -> DataFrame:
-    """(vid, part): recursive halves along alternating axes, ties by id. A part's order comes from a window per part."""
-    out = coords.withColumn("part", F.lit(0).cast("long"))
+    """(vid, part): recursive halves along alternating axes, ties by id; the first half of an odd part is the larger.
+
+    A half's end is found by counting: rows are sorted by range over all tasks and numbered within each, the counts of
+    the tasks (a row each) give every part's offsets. No part, not even the first with all vertices, is one task.
+    """
+    out = coords.select("vid", "x", "y", F.lit(0).cast("long").alias("part"))
     for k in range(levels):
-        w = Window.partitionBy("part").orderBy("xy"[k % 2], "vid")
-        out = out.withColumn("half", F.ntile(2).over(w) - 1).withColumn("part", F.col("part") * 2 + F.col("half")).drop("half")
+        axis = "xy"[k % 2]
+        dealt = materialize(out.repartitionByRange("part", axis, "vid").withColumn("task", F.spark_partition_id()), "halves")
+        counts = dealt.groupBy("task", "part").agg(F.count("*").alias("rows"))
+        before = F.coalesce(F.sum("rows").over(Window.partitionBy("part").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        counts = counts.select("task", "part", before.alias("before"), F.sum("rows").over(Window.partitionBy("part")).alias("all"))
+        place = F.row_number().over(Window.partitionBy("task", "part").orderBy(axis, "vid")) + F.col("before")
+        half = (F.col("place") > F.ceil(F.col("all") / 2)).cast("long")
+        out = dealt.join(F.broadcast(counts), ["task", "part"]).withColumn("place", place).select("vid", "x", "y", (F.col("part") * 2 + half).alias("part"))
     return out.select("vid", "part")
 
 
+def sphere_partition(coords: DataFrame, parts: int = 4) -> DataFrame:
+    """(vid, part): equal sectors around the drawing's centre, by angle, cut at exact ranks."""
+    c = coords.agg(F.avg("x").alias("x"), F.avg("y").alias("y")).first()
+    own = coords.select("vid", F.atan2(F.col("y") - c["y"], F.col("x") - c["x"]).alias("angle"))
+    dealt = materialize(own.repartitionByRange("angle", "vid").withColumn("task", F.spark_partition_id()), "sectors")
+    counts = dealt.groupBy("task").agg(F.count("*").alias("rows"))
+    before = F.coalesce(F.sum("rows").over(Window.orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    total = coords.count()
+    place = F.row_number().over(Window.partitionBy("task").orderBy("angle", "vid")) + F.col("before") - 1
+    return dealt.join(F.broadcast(counts.select("task", before.alias("before"))), "task").select("vid", F.floor(place * parts / total).cast("long").alias("part"))
+
+
 def edge_classes(g: Graph, labels: DataFrame) -> DataFrame:
     """(src, dst, inside): whether both ends share a label (vid, part)."""
     a, b = labels.select(F.col("vid").alias("src"), F.col("part").alias("p")), labels.select(F.col("vid").alias("dst"), F.col("part").alias("q"))
@@ -58,8 +81,6 @@ def refine_partition(g: Graph, labels: DataFrame, rounds: int | None = None) ->
     Only vertices without a better neighbour move, so that a round never undoes its own gain. Rounds go on until no
     pair is left (each pair lessens the cut, so they end), or for ``rounds`` of them.
     """
-    from ..storage import materialize
-
     for _ in itertools.count() if rounds is None else range(rounds):
         gains = move_gains(g, labels)
         near = arcs(g.edges).join(gains.select(F.col("vid").alias("dst"), F.col("gain").alias("other")), "dst").groupBy(F.col("src").alias("vid")).agg(F.max(F.struct("other", (-F.col("dst")).alias("k"))).alias("best"))
@@ -81,8 +102,8 @@ def matching(g: Graph) -> DataFrame:
     return own.groupBy("u", "v").count().where("count = 2").select(F.col("u").alias("src"), F.col("v").alias("dst"))
 
 
-def pixels(g: Graph, coords: DataFrame, size: int = 256) -> DataFrame:
-    """(px, py, n): straight edges drawn on a ``size`` x ``size`` raster and counted per pixel, all on executors."""
+def _drawn(g: Graph, coords: DataFrame, size: int) -> DataFrame:
+    """(src, dst, px, py): the raster cells of each straight edge."""
     r = coords.agg(F.min("x"), F.max("x"), F.min("y"), F.max("y")).first()
     w, h = (r[1] - r[0]) or 1.0, (r[3] - r[2]) or 1.0
     at = coords.select("vid", F.floor((F.col("x") - r[0]) / w * (size - 1) + 0.5).alias("px"), F.floor((F.col("y") - r[2]) / h * (size - 1) + 0.5).alias("py"))
@@ -91,7 +112,26 @@ def pixels(g: Graph, coords: DataFrame, size: int = 256) -> DataFrame:
     steps = F.greatest(F.abs(F.col("x1") - F.col("x0")), F.abs(F.col("y1") - F.col("y0")), F.lit(1))
     e = e.withColumn("steps", steps).withColumn("k", F.explode(F.sequence(F.lit(0).cast("long"), "steps")))
     px, py = (F.floor(F.col(f"{c}0") + (F.col(f"{c}1") - F.col(f"{c}0")) * F.col("k") / F.col("steps") + 0.5).cast("int") for c in "xy")
-    return e.groupBy(px.alias("px"), py.alias("py")).agg(F.count("*").alias("n"))
+    return e.select("src", "dst", px.alias("px"), py.alias("py"))
+
+
+def pixels(g: Graph, coords: DataFrame, size: int = 256) -> DataFrame:
+    """(px, py, n): straight edges drawn on a ``size`` x ``size`` raster and counted per pixel, all on executors."""
+    return _drawn(g, coords, size).groupBy("px", "py").agg(F.count("*").alias("n"))
+
+
+def class_pixels(g: Graph, coords: DataFrame, labels: DataFrame, size: int = 256) -> DataFrame:
+    """(px, py, inside, n): the same, edges within a part of (vid, part) apart from those between parts."""
+    a, b = labels.select(F.col("vid").alias("src"), F.col("part").alias("p")), labels.select(F.col("vid").alias("dst"), F.col("part").alias("q"))
+    return _drawn(g, coords, size).join(a, "src").join(b, "dst").groupBy("px", "py", (F.col("p") == F.col("q")).alias("inside")).agg(F.count("*").alias("n"))
+
+
+def _file(img: np.ndarray, kind: int) -> bytes:
+    def chunk(name: bytes, data: bytes) -> bytes:
+        return struct.pack(">I", len(data)) + name + data + struct.pack(">I", zlib.crc32(name + data))
+
+    rows = b"".join(b"\0" + line.tobytes() for line in img)
+    return b"\x89PNG\r\n\x1a\n" + chunk(b"IHDR", struct.pack(">IIBBBBB", img.shape[1], img.shape[0], 8, kind, 0, 0, 0)) + chunk(b"IDAT", zlib.compress(rows, 9)) + chunk(b"IEND", b"")
 
 
 def png(raster: DataFrame, size: int = 256) -> bytes:
@@ -99,9 +139,12 @@ def png(raster: DataFrame, size: int = 256) -> bytes:
     img = np.full((size, size), 255, np.uint8)
     for r in raster.collect():
         img[size - 1 - r["py"], r["px"]] = max(0, 160 - 30 * min(int(r["n"]), 5))
+    return _file(img, 0)
 
-    def chunk(kind: bytes, data: bytes) -> bytes:
-        return struct.pack(">I", len(data)) + kind + data + struct.pack(">I", zlib.crc32(kind + data))
 
-    rows = b"".join(b"\0" + img[i].tobytes() for i in range(size))
-    return b"\x89PNG\r\n\x1a\n" + chunk(b"IHDR", struct.pack(">IIBBBBB", size, size, 8, 0, 0, 0, 0)) + chunk(b"IDAT", zlib.compress(rows, 9)) + chunk(b"IEND", b"")
+def colour_png(raster: DataFrame, size: int = 256, within: tuple[int, int, int] = (60, 60, 60), between: tuple[int, int, int] = (210, 40, 40)) -> bytes:
+    """A coloured PNG of (px, py, inside, n): edges between parts lie over those within."""
+    img = np.full((size, size, 3), 255, np.uint8)
+    for r in sorted(raster.collect(), key=lambda r: not r["inside"]):
+        img[size - 1 - r["py"], r["px"]] = within if r["inside"] else between
+    return _file(img, 2)

@@ -79,6 +79,34 @@ def empty_discs(coords: DataFrame, cells: int = 10) -> DataFrame:
     return every.join(used, ["cx", "cy"], "left_anti")
 
 
+def hole_count(coords: DataFrame, cells: int = 30, least: int = 4) -> int:
+    """Holes of a drawing: connected blocks of at least ``least`` empty raster cells that do not touch its box (cells squared rows reach the driver)."""
+    empty = {(r[0], r[1]) for r in empty_discs(coords, cells).collect()}
+    found = 0
+    while empty:
+        block, todo = set(), [empty.pop()]
+        while todo:
+            x, y = todo.pop()
+            block.add((x, y))
+            for near in ((x + 1, y), (x - 1, y), (x, y + 1), (x, y - 1)):
+                if near in empty:
+                    empty.discard(near)
+                    todo.append(near)
+        inner = all(0 < x < cells - 1 and 0 < y < cells - 1 for x, y in block)
+        found += inner and len(block) >= least
+    return found
+
+
+def principal_angle(g: Graph, a: DataFrame, b: DataFrame) -> float:
+    """The largest angle between the planes of two layouts in the degree metric: 0 where they span the same."""
+    j = a.join(b.select("vid", F.col("x").alias("u"), F.col("y").alias("v")), "vid").join(g.vertices.select("vid", "deg"), "vid")
+    names, d = ("x", "y", "u", "v"), F.col("deg")
+    r = j.agg(F.sum(d).alias("d"), *[F.sum(d * F.col(c)).alias(c) for c in names], *[F.sum(d * F.col(p) * F.col(q)).alias(p + q) for i, p in enumerate(names) for q in names[i:]]).first()
+    m = np.array([[r[min(p, q, key=names.index) + max(p, q, key=names.index)] - r[p] * r[q] / r["d"] for q in names] for p in names], float)
+    one, two = (np.linalg.inv(np.linalg.cholesky(m[s, s])) for s in (slice(0, 2), slice(2, 4)))
+    return float(np.arccos(np.clip(np.linalg.svd(one @ m[:2, 2:] @ two.T, compute_uv=False).min(), -1, 1)))
+
+
 def cost_model(n: int, m: int, s: int, levels: int, gamma: float = 1.0) -> list[tuple[str, float, float, float, float]]:
     """(phase, work, depth, operations a byte moved, extra numbers kept) by the usual work-depth counts."""
     log = math.log2(max(n, 2))

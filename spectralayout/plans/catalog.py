@@ -12,8 +12,15 @@ from ..sources import fixtures
 from ..streaming import edges as streams
 
 
+_built: dict[tuple, prep.Graph] = {}
+
+
 def _graph(spark, sf_dir, name, **options):
-    return prep.build(fixtures.FIXTURES[name](spark, sf_dir), connected=name != "page_links", **options)
+    """The built graph of a fixture; a session builds each once, its tables stay in the shared folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, *sorted(options.items()))
+    if key not in _built:
+        _built[key] = prep.build(fixtures.FIXTURES[name](spark, sf_dir), connected=name != "page_links", **options)
+    return _built[key]
 
 
 def _edges(name):
@@ -29,13 +36,17 @@ def graph_stats(spark, d):
     return reduce(DataFrame.unionByName, out)
 
 
+#: An order of ids without locality that SQL can repeat.
+SCRAMBLED = "(orig * 48271 + 11) % 2147483647 * 16807 % 2147483647 % 65521"
+
+
 def gap_histogram(name):
     return lambda spark, d: prep.gap_histogram(_graph(spark, d, name).edges)
 
 
 def gap_histogram_shuffled(spark, d):
-    """The same graph under random ids: the distribution that the ordering ablation compares with."""
-    return prep.gap_histogram(_graph(spark, d, "event_grid", order="xxhash64(orig)").edges)
+    """The same graph under scrambled ids: the distribution that the ordering ablation compares with."""
+    return prep.gap_histogram(_graph(spark, d, "event_grid", order=SCRAMBLED).edges)
 
 
 def bfs(name, **options):
@@ -75,12 +86,15 @@ def pivots_farthest(name, s=6):
 
 
 def cover_radius(spark, d):
-    """Cover radius of farthest-first and of uniform pivots for s = 5 and 10."""
-    g, out = _graph(spark, d, "event_grid"), []
-    for how in ("farthest", "uniform"):
-        for s in (5, 10):
-            out.append(pivots.radius(pivots.distances(g, how, s)[0]).select(F.lit(how).alias("how"), F.lit(s).alias("s"), "radius"))
-    return reduce(DataFrame.unionByName, out)
+    """Cover radius of the first 1 to 6 farthest-first pivots of the mesh."""
+    dist = pivots.distances(_graph(spark, d, "event_grid"), "farthest", 6)[0]
+    return reduce(DataFrame.unionByName, [pivots.radius(dist.select(F.slice("dist", 1, s).alias("dist"))).select(F.lit(s).cast("long").alias("s"), F.col("radius").cast("long").alias("radius")) for s in range(1, 7)])
+
+
+def cover_radius_uniform(spark, d):
+    """Cover radius of uniform pivots for s = 5 and 10, to hold against that of farthest-first ones."""
+    g = _graph(spark, d, "event_grid")
+    return reduce(DataFrame.unionByName, [pivots.radius(pivots.distances(g, "uniform", s)[0]).select(F.lit(s).alias("s"), "radius") for s in (5, 10)])
 
 
 def _dist3(spark, d):
@@ -222,7 +236,7 @@ QUERIES = {
     "graph_stats": graph_stats, "simple_edges_order_part": _edges("order_part"), "simple_edges_user_chain": _edges("user_chain"), "gap_histogram_order_part": gap_histogram("order_part"), "gap_histogram_event_grid": gap_histogram("event_grid"),
     "gap_histogram_shuffled": gap_histogram_shuffled, "bfs_order_part": bfs("order_part"), "bfs_event_grid": bfs("event_grid"), "bfs_top_down": bfs("order_part", strategy="top_down"), "bfs_bottom_up": bfs("order_part", strategy="bottom_up"),
     "bfs_superstep": bfs("order_part", tier="superstep"), "multi_bfs": multi_bfs, "bfs_ball": bfs("event_grid", most=10), "sssp_grid": sssp(None), "sssp_delta_1": sssp(1), "sssp_delta_16": sssp(16), "sssp_bellman_ford": sssp(float("inf")), "sssp_superstep": sssp_superstep,
-    "components_pages": components_pages, "largest_component_pages": largest_component_pages, "pivots_farthest_grid": pivots_farthest("event_grid"), "pivots_farthest_customer_part": pivots_farthest("customer_part"), "cover_radius": cover_radius,
+    "components_pages": components_pages, "largest_component_pages": largest_component_pages, "pivots_farthest_grid": pivots_farthest("event_grid"), "pivots_farthest_customer_part": pivots_farthest("customer_part"), "cover_radius": cover_radius, "cover_radius_uniform": cover_radius_uniform,
     "gram_degree": gram_degree, "gram_plain": gram_plain, "edge_gram": edge_gram, "laplacian_times": laplacian_times, "laplacian_entries": laplacian_entries,
     "spectral_order_part": spectral("order_part"), "spectral_holed_grid": spectral("holed_grid"), "spectral_uniform_pivots": spectral("holed_grid", pivots="uniform"), "spectral_plain_metric": spectral("holed_grid", metric="identity"), "spectral_weighted": spectral("event_grid", weighted=True),
     "pca_pivot": lambda spark, d: layout.pca_pivot(_graph(spark, d, "holed_grid")).coords, "pivot_mds": lambda spark, d: layout.pivot_mds(_graph(spark, d, "holed_grid")).coords, "spectral_quality": spectral_quality, "phase_seconds": phase_seconds, "edges_examined": edges_examined,
@@ -242,6 +256,8 @@ _RAW = {
     "user_chain": "SELECT coalesce(lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id), -1) AS src, event_id AS dst, 1 AS length FROM events",
     "page_links": """SELECT DISTINCT * FROM (SELECT 'p:' || page_id AS src, 't:' || unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) AS dst FROM pages UNION ALL SELECT 'p:' || page_id, 'h:' || lower(regexp_extract(url, '://([^/?#]*)', 1)) FROM pages)""",
 }
+_RAW["trade"] = """SELECT DISTINCT * FROM (SELECT o_custkey AS src, l_partkey + c AS dst, 1 AS length FROM t UNION ALL SELECT o_custkey, l_suppkey + c + p, 1 FROM t UNION ALL SELECT l_partkey + c, l_suppkey + c + p, 1 FROM t)"""
+_RAW["trade"] = "SELECT * FROM (WITH t AS (SELECT o_custkey, l_partkey, l_suppkey, (SELECT max(c_custkey) + 1 FROM customer) AS c, (SELECT max(p_partkey) + 1 FROM part) AS p FROM orders JOIN lineitem ON o_orderkey = l_orderkey) " + _RAW["trade"] + ")"
 _RAW["holed_grid"] = f"SELECT e.* FROM ({_RAW['event_grid']}) e, (SELECT CAST(floor(sqrt(count(*))) AS BIGINT) AS w FROM events) WHERE " + " AND ".join(f"NOT ((10 * ({c} // w)) // w IN (2, 3, 6, 7) AND (10 * ({c} % w)) // w IN (2, 3, 6, 7))" for c in ("src", "dst"))
 _RAW["geo_tree"] = """SELECT 0 AS src, 1 + r_regionkey AS dst, 1 AS length FROM region UNION ALL SELECT 1 + n_regionkey, (SELECT 1 + count(*) FROM region) + n_nationkey, 1 FROM nation
 UNION ALL SELECT (SELECT 1 + count(*) FROM region) + c_nationkey, (SELECT 1 + count(*) FROM region) + (SELECT count(*) FROM nation) + c_custkey, 1 FROM customer
@@ -253,10 +269,10 @@ def _simple(name: str, prefix: str = "") -> str:
     return f"{prefix}e AS (SELECT least(src, dst) AS src, greatest(src, dst) AS dst{length} FROM ({_RAW[name]}) WHERE src <> dst GROUP BY 1, 2), {prefix}a AS (SELECT src, dst FROM {prefix}e UNION ALL SELECT dst, src FROM {prefix}e)"
 
 
-def _dense(name: str) -> str:
+def _dense(name: str, order: str = "orig") -> str:
     """e and a under dense ids; columns of ids: orig, vid."""
     length = ", length" if name != "page_links" else ""
-    return f"{_simple(name, 'r')}, ids AS (SELECT orig, row_number() OVER (ORDER BY orig) - 1 AS vid FROM (SELECT DISTINCT src AS orig FROM ra)), e AS (SELECT s.vid AS src, d.vid AS dst{length} FROM re JOIN ids s ON re.src = s.orig JOIN ids d ON re.dst = d.orig), a AS (SELECT src, dst{length} FROM e UNION ALL SELECT dst, src{length} FROM e)"
+    return f"{_simple(name, 'r')}, ids AS (SELECT orig, row_number() OVER (ORDER BY {order}, orig) - 1 AS vid FROM (SELECT DISTINCT src AS orig FROM ra)), e AS (SELECT s.vid AS src, d.vid AS dst{length} FROM re JOIN ids s ON re.src = s.orig JOIN ids d ON re.dst = d.orig), a AS (SELECT src, dst{length} FROM e UNION ALL SELECT dst, src{length} FROM e)"
 
 
 def _bfs(name: str, source: str = "0", most: str = "") -> str:
@@ -267,10 +283,50 @@ def _sssp(name: str) -> str:
     return f"WITH RECURSIVE {_dense(name)}, b(vid, dist) USING KEY (vid) AS (SELECT CAST(0 AS BIGINT), CAST(0 AS BIGINT) UNION SELECT a.dst, min(b.dist + a.length) AS nd FROM b JOIN a ON a.src = b.vid LEFT JOIN recurring.b AS o ON o.vid = a.dst GROUP BY a.dst, o.dist HAVING o.dist IS NULL OR min(b.dist + a.length) < o.dist) SELECT vid, CAST(dist AS BIGINT) AS dist FROM b"
 
 
-def _gaps(name: str) -> str:
+def _gaps(name: str, order: str = "orig") -> str:
     fib = prep.fibonacci_edges(1 << 40)
     values = ", ".join(f"({a}, {b})" for a, b in zip(fib[:-1], fib[1:], strict=True))
-    return f"WITH {_dense(name)}, g AS (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM a), f(lo, hi) AS (SELECT * FROM (VALUES {values}) t(lo, hi)) SELECT CAST(lo AS BIGINT) AS lo, CAST(hi AS BIGINT) AS hi, count(*) AS cnt FROM g JOIN f ON gap >= lo AND gap < hi GROUP BY 1, 2"
+    return f"WITH {_dense(name, order)}, g AS (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM a), f(lo, hi) AS (SELECT * FROM (VALUES {values}) t(lo, hi)) SELECT CAST(lo AS BIGINT) AS lo, CAST(hi AS BIGINT) AS hi, count(*) AS cnt FROM g JOIN f ON gap >= lo AND gap < hi GROUP BY 1, 2"
+
+
+def _reach(table: str, source: str) -> str:
+    """One recursive table of levels from ``source`` over arcs ``a``."""
+    return f"{table}(vid, dist) USING KEY (vid) AS (SELECT CAST(({source}) AS BIGINT), CAST(0 AS BIGINT) UNION SELECT a.dst, {table}.dist + 1 FROM {table} JOIN a ON a.src = {table}.vid LEFT JOIN recurring.{table} AS o ON o.vid = a.dst WHERE o.vid IS NULL)"
+
+
+def _farthest(name: str, s: int) -> str:
+    """Tables b0.. (levels from each pivot), m0.. (least level so far) and f (i, vid), the pivots."""
+    out = f"WITH RECURSIVE {_dense(name)}, {_reach('b0', '0')}, m0 AS MATERIALIZED (SELECT vid, dist AS mind FROM b0)"
+    for k in range(1, s):
+        out += f", p{k} AS MATERIALIZED (SELECT vid FROM m{k - 1} ORDER BY mind DESC, vid LIMIT 1), {_reach(f'b{k}', f'SELECT vid FROM p{k}')}, m{k} AS MATERIALIZED (SELECT vid, least(mind, dist) AS mind FROM m{k - 1} JOIN b{k} USING (vid))"
+    return out + ", f AS (SELECT CAST(0 AS BIGINT) AS i, CAST(0 AS BIGINT) AS vid" + "".join(f" UNION ALL SELECT {k}, vid FROM p{k}" for k in range(1, s)) + ") "
+
+
+def _pixels_sql(coords: str, edges: str, size: int = 64) -> str:
+    """Table pix (src, dst, px, py): the raster cells of each edge."""
+    at = ", ".join(f"CAST(floor(({c} - l{c}) / w{c} * {size - 1} + 0.5) AS BIGINT) AS p{c}" for c in "xy")
+    box = ", ".join(f"CAST(min({c}) AS DOUBLE) AS l{c}, CASE WHEN max({c}) = min({c}) THEN 1.0 ELSE CAST(max({c}) - min({c}) AS DOUBLE) END AS w{c}" for c in "xy")
+    step = ", ".join(f"CAST(floor({c}0 + ({c}1 - {c}0) * k / steps + 0.5) AS INTEGER) AS p{c}" for c in "xy")
+    return f""", pc AS ({coords}), box AS (SELECT {box} FROM pc), spots AS (SELECT vid, {at} FROM pc, box),
+seg AS (SELECT q.src, q.dst, a0.px AS x0, a0.py AS y0, a1.px AS x1, a1.py AS y1, greatest(abs(a1.px - a0.px), abs(a1.py - a0.py), 1) AS steps FROM ({edges}) q JOIN spots a0 ON a0.vid = q.src JOIN spots a1 ON a1.vid = q.dst),
+pix AS (SELECT src, dst, {step} FROM (SELECT *, unnest(range(0, steps + 1)) AS k FROM seg))"""
+
+
+def _kron_sql(scale: int, degree: int = 8, seed: int = 1) -> str:
+    out = f"WITH k0 AS (SELECT (i * 69069 + {seed} * 7919 + 1) % 2147483648 AS x, CAST(0 AS BIGINT) AS src, CAST(0 AS BIGINT) AS dst FROM range({degree << scale}) t(i))"
+    for k in range(scale):
+        out += f", q{k} AS (SELECT (x * 1103515245 + 12345) % 2147483648 AS x, src, dst FROM k{k}), k{k + 1} AS (SELECT x, src * 2 + CASE WHEN (x >> 8) % 100 >= 76 THEN 1 ELSE 0 END AS src, dst * 2 + CASE WHEN (x >> 8) % 100 BETWEEN 57 AND 75 OR (x >> 8) % 100 >= 95 THEN 1 ELSE 0 END AS dst FROM q{k})"
+    return out + f" SELECT DISTINCT least(src, dst) AS src, greatest(src, dst) AS dst FROM k{scale} WHERE src <> dst"
+
+
+def _scrambled_sql(x: str) -> str:
+    x = f"((({x}) * 48271 + 11) % 2147483647)"
+    for add in (1234567, 7654321):
+        x = f"((({x} * {x} + {add}) % 2147483647) * 16807 % 2147483647)"
+    return x
+
+
+URAND = ", ".join(["r AS (SELECT " + ", ".join(f"{_scrambled_sql(f'(i * 2 + {k} + 7919) % 2147483647')} % 1024 AS {c}" for k, c in enumerate("uv")) + " FROM range(8192) t(i))", "e AS (SELECT DISTINCT least(u, v) AS src, greatest(u, v) AS dst FROM r WHERE u <> v)"])
 
 
 def _three() -> str:
@@ -314,7 +370,12 @@ ORACLES = {
     "move_gains": _mesh("SELECT p.vid, p.part, CAST(sum(CASE WHEN p.part <> q.part THEN 1 ELSE -1 END) AS BIGINT) AS gain FROM a JOIN parts p ON a.src = p.vid JOIN parts q ON a.dst = q.vid GROUP BY 1, 2"),
     "matching": f"WITH {_dense('customer_part')}, b AS (SELECT src, row_number() OVER (PARTITION BY src ORDER BY least(src, dst), greatest(src, dst)) AS k, least(src, dst) AS u, greatest(src, dst) AS v FROM a) SELECT u AS src, v AS dst FROM b WHERE k = 1 GROUP BY u, v HAVING count(*) = 2",
     "window_degrees": "SELECT time_bucket(INTERVAL '1 hour', ts) AS start, user_id AS vid, count(*) AS deg FROM events GROUP BY 1, 2",
-    "urand_edges": "WITH r AS (SELECT (i * 1103515245 + 12345 + 7919) % 2147483648 AS x FROM range(8192) t(i)), p AS (SELECT (x >> 7) % 1024 AS u, (((x * 1103515245 + 12345) % 2147483648) >> 7) % 1024 AS v FROM r) SELECT DISTINCT least(u, v) AS src, greatest(u, v) AS dst FROM p WHERE u <> v",
+    "urand_edges": f"WITH {URAND} SELECT src, dst FROM e",
+    "gap_histogram_shuffled": _gaps("event_grid", SCRAMBLED),
+    "pivots_farthest_grid": _farthest("event_grid", 6) + "SELECT i, vid FROM f", "pivots_farthest_customer_part": _farthest("customer_part", 6) + "SELECT i, vid FROM f",
+    "cover_radius": _farthest("event_grid", 6) + " UNION ALL ".join(f"SELECT CAST({k + 1} AS BIGINT) AS s, max(mind) AS radius FROM m{k}" for k in range(6)),
+    "pixels": _mesh(_pixels_sql("SELECT vid, x, y FROM c", "SELECT src, dst FROM e") + " SELECT px, py, count(*) AS n FROM pix GROUP BY 1, 2"),
+    "kron_edges": _kron_sql(10),
 }
 
 

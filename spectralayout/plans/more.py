@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..operators import apps, layout, moments, pivots, prep, quality, refine, structure, traverse
 from ..sources import edgelists, fixtures
-from .catalog import _dense, _graph, _mesh, _mesh_parts, _three
+from .catalog import SCRAMBLED, _dense, _graph, _mesh, _mesh_parts, _reach, _three
 
 # ---- layouts on two pivots, whose small problem has a closed form --------
 
@@ -38,7 +38,7 @@ def degree_histogram(spark, d):
 
 
 def triangle_list(spark, d):
-    return structure.triangles(prep.build(fixtures.urand(spark, 10)))
+    return structure.triangles(_graph(spark, d, "trade"))
 
 
 def k_core(spark, d):
@@ -172,7 +172,7 @@ def weighted_seconds(spark, d):
 def order_seconds(spark, d):
     """The Laplacian product under the tables' order and under random ids, and with an explicit Laplacian."""
     rows = []
-    for name, order in (("table order", "orig"), ("random ids", "xxhash64(orig)")):
+    for name, order in (("table order", "orig"), ("random ids", SCRAMBLED)):
         g = _graph(spark, d, "event_grid", order=order)
         dist, _ = pivots.distances(g, "uniform", 10)
         gap = prep.gaps(g.edges).agg(F.avg("gap")).first()[0]
@@ -209,9 +209,30 @@ _PCA = (
     ", y AS (SELECT *, c01 / sqrt(c01 * c01 + (l0 - c00) * (l0 - c00)) AS x0, (l0 - c00) / sqrt(c01 * c01 + (l0 - c00) * (l0 - c00)) AS x1, c01 / sqrt(c01 * c01 + (l1 - c00) * (l1 - c00)) AS y0, (l1 - c00) / sqrt(c01 * c01 + (l1 - c00) * (l1 - c00)) AS y1 FROM l), "
     f"f AS (SELECT *, {_SIGN.format('x0', 'x1')} AS fx, {_SIGN.format('y0', 'y1')} AS fy FROM y) SELECT vid, round(fx * (x0 * (d0 - m0) + x1 * (d1 - m1)), 6) AS x, round(fy * (y0 * (d0 - m0) + y1 * (d1 - m1)), 6) AS y FROM d, f"
 )
-_URAND = "WITH r AS (SELECT (i * 1103515245 + 12345 + 7919) % 2147483648 AS x FROM range(8192) t(i)), p AS (SELECT (x >> 7) % 1024 AS u, (((x * 1103515245 + 12345) % 2147483648) >> 7) % 1024 AS v FROM r), e AS (SELECT DISTINCT least(u, v) AS src, greatest(u, v) AS dst FROM p WHERE u <> v)"
+
+
+def _extents() -> str:
+    """Two sweeps on each of three graphs."""
+    one = "(WITH RECURSIVE {dense}, {b0}, p AS MATERIALIZED (SELECT vid FROM b0 ORDER BY dist DESC, vid LIMIT 1), {b1} SELECT '{name}' AS graph, greatest((SELECT max(dist) FROM b0), (SELECT max(dist) FROM b1)) AS bound)"
+    return " UNION ALL ".join(one.format(dense=_dense(n), b0=_reach("b0", "0"), b1=_reach("b1", "SELECT vid FROM p"), name=n) for n in ("order_part", "event_grid", "geo_tree"))
+
+
+def _core(k: int, rounds: int = 40) -> str:
+    """Peeling written out; the query is the same after the rounds that it needs."""
+    out = f"WITH {_dense('order_part')}, e0 AS (SELECT src, dst FROM e)"
+    for i in range(rounds):
+        out += f", v{i} AS MATERIALIZED (SELECT v FROM (SELECT src AS v FROM e{i} UNION ALL SELECT dst FROM e{i}) GROUP BY v HAVING count(*) >= {k}), e{i + 1} AS MATERIALIZED (SELECT src, dst FROM e{i} WHERE src IN (SELECT v FROM v{i}) AND dst IN (SELECT v FROM v{i}))"
+    return out + f" SELECT src, dst FROM e{rounds}"
+
+
+_PATH = (
+    f"WITH RECURSIVE {_dense('order_part')}, {_reach('b', '0')}, w(step, vid) AS (SELECT dist, vid FROM b WHERE vid = 1 UNION ALL SELECT w.step - 1, (SELECT min(a.dst) FROM a JOIN b ON b.vid = a.dst WHERE a.src = w.vid AND b.dist = w.step - 1) FROM w WHERE w.step > 0) SELECT CAST(step AS BIGINT) AS step, vid FROM w"
+)
 
 ORACLES = {
+    "triangles": f"WITH {_dense('trade')} SELECT x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON x.dst = y.src JOIN e z ON z.src = x.src AND z.dst = y.dst",
+    "k_core": _core(4), "diameter_bound": _extents(), "shortest_path": _PATH,
+    "drawing_holes": f"WITH {_dense('holed_grid')}, w AS (SELECT CAST(floor(sqrt(count(*))) AS BIGINT) AS w FROM events), c AS (SELECT orig // w AS x, orig % w AS y FROM ids, w), b AS (SELECT min(x) AS lx, max(x) - min(x) AS wx, min(y) AS ly, max(y) - min(y) AS wy FROM c), u AS (SELECT DISTINCT least(floor((x - lx) / wx * 10), 9) AS cx, least(floor((y - ly) / wy * 10), 9) AS cy FROM c, b) SELECT i // 10 AS cx, i % 10 AS cy FROM range(100) t(i) WHERE (i // 10, i % 10) NOT IN (SELECT CAST(cx AS BIGINT), CAST(cy AS BIGINT) FROM u)",
     "spectral_layout_s2": _SPECTRAL,
     "pca_layout_s2": _PCA,
     "pivot_mds_s2": _three() + ", t AS (SELECT avg(d0 * d0) AS m0, avg(d1 * d1) AS m1 FROM d) SELECT vid, round((d0 * d0 - m0 - d1 * d1 + m1) * 0.5 * sqrt(0.5), 6) AS x FROM d, t",

@@ -97,20 +97,66 @@ def page_links(spark, sf_dir):
     return href.union(host).distinct()
 
 
+def trade(spark, sf_dir):
+    """Customers, parts and suppliers, joined where a line item brings two of them together: the fixture with triangles."""
+    up = _shift(_read(spark, sf_dir, "customer"), "c_custkey")
+    upper = up + _shift(_read(spark, sf_dir, "part"), "p_partkey")
+    own = _read(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").join(_read(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey"), F.col("o_orderkey") == F.col("l_orderkey"))
+    c, p, s = F.col("o_custkey"), F.col("l_partkey") + up, F.col("l_suppkey") + upper
+    pairs = F.array(*[F.struct(x.alias("src"), y.alias("dst")) for x, y in ((c, p), (c, s), (p, s))])
+    return own.select(F.inline(pairs)).distinct()
+
+
+_PRIME = 2147483647
+
+
+def scrambled(x):
+    """A number below 2**31 - 1 from an integer, by steps modulo that prime that stay within 64 bits and that SQL can repeat; squaring keeps two such numbers from being images of each other."""
+    x = (x * 48271 + 11) % _PRIME
+    for add in (1234567, 7654321):
+        x = ((x * x + add) % _PRIME) * 16807 % _PRIME
+    return x
+
+
 def urand(spark: SparkSession, scale: int, degree: int = 8, seed: int = 1) -> DataFrame:
-    """Uniform random arcs over 2**scale vertices from an integer congruential generator that SQL can repeat."""
-    n = 1 << scale
-    x = (F.col("id") * 1103515245 + 12345 + seed * 7919) % 2147483648
-    return spark.range(n * degree).select(F.shiftright(x.cast("long"), 7).alias("u"), F.shiftright(((x * 1103515245 + 12345) % 2147483648).cast("long"), 7).alias("v")).select((F.col("u") % n).alias("src"), (F.col("v") % n).alias("dst"))
+    """Uniform random arcs over 2**scale vertices, scale up to 30: both ends are scrambled apart."""
+    if not 0 <= scale <= 30:
+        raise ValueError("scale from 0 to 30")
+    ends = [(scrambled((F.col("id") * 2 + k + seed * 7919) % _PRIME) % (1 << scale)).alias(c) for k, c in enumerate(("src", "dst"))]
+    return spark.range((1 << scale) * degree).select(*ends)
+
+
+def path(spark: SparkSession, n: int) -> DataFrame:
+    return spark.range(max(0, n - 1)).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"))
+
+
+def star(spark: SparkSession, n: int) -> DataFrame:
+    """Vertex 0 joined to all others."""
+    return spark.range(1, max(1, n)).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"))
+
+
+def grid(spark: SparkSession, width: int, height: int) -> DataFrame:
+    v = spark.range(width * height)
+    right, down = F.when((F.col("id") + 1) % width != 0, F.col("id") + 1), F.when(F.col("id") + width < width * height, F.col("id") + width)
+    return v.select(F.col("id").alias("src"), F.explode(F.array(right, down)).alias("dst")).where("dst is not null")
+
+
+def complete(spark: SparkSession, n: int) -> DataFrame:
+    """All pairs, for tests: the second ends of a vertex come from a sequence."""
+    return spark.range(max(0, n - 1)).select(F.col("id").alias("src"), F.explode(F.sequence(F.col("id") + 1, F.lit(n - 1).cast("long"))).alias("dst"))
 
 
 def kron(spark: SparkSession, scale: int, degree: int = 8, seed: int = 1) -> DataFrame:
     """Kronecker arcs: each of ``scale`` levels picks a quadrant with weights 57, 19, 19 and 5 of 100."""
-    df = spark.range((1 << scale) * degree).select("id", ((F.col("id") * 69069 + seed * 7919 + 1) % 2147483648).alias("x"), F.lit(0).cast("long").alias("src"), F.lit(0).cast("long").alias("dst"))
-    for _ in range(scale):
-        df = df.withColumn("x", (F.col("x") * 1103515245 + 12345) % 2147483648).withColumn("q", F.shiftright("x", 8) % 100)
-        df = df.select("id", "x", (F.col("src") * 2 + (F.col("q") >= 76).cast("int")).alias("src"), (F.col("dst") * 2 + (F.col("q").between(57, 75) | (F.col("q") >= 95)).cast("int")).alias("dst"))
-    return df.select("src", "dst")
+    start = F.struct(((F.col("id") * 69069 + seed * 7919 + 1) % 2147483648).alias("x"), F.lit(0).cast("long").alias("src"), F.lit(0).cast("long").alias("dst"))
+
+    def level(acc, _):
+        x = (acc["x"] * 1103515245 + 12345) % 2147483648
+        q = F.shiftright(x, 8) % 100
+        return F.struct(x.alias("x"), (acc["src"] * 2 + (q >= 76).cast("long")).alias("src"), (acc["dst"] * 2 + (q.between(57, 75) | (q >= 95)).cast("long")).alias("dst"))
+
+    out = F.aggregate(F.sequence(F.lit(1), F.lit(scale)), start, level) if scale else start  # a loop, where nested columns would double at each level
+    return spark.range((1 << scale) * degree).select(out.alias("e")).select("e.src", "e.dst")
 
 
-FIXTURES = {f.__name__: f for f in (order_part, customer_part, customer_supplier, part_supplier, event_grid, holed_grid, geo_tree, event_path, user_chain, page_links)}
+FIXTURES = {f.__name__: f for f in (order_part, customer_part, customer_supplier, part_supplier, event_grid, holed_grid, geo_tree, event_path, user_chain, page_links, trade)}
