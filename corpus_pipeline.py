@@ -62,15 +62,25 @@ def jaccard_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     text = F.col("text").cast("string")
     keyed = docs.withColumn("__key", F.xxhash64(F.col("doc_id").cast("string"), text, F.col("doc_id").isNull()))
     comps = near_duplicate_components(keyed.select(F.col("__key").alias("doc_id"), "text")).groupBy(F.col("doc_id").alias("__key")).agg(F.min("component_id").alias("component"), F.count("*").alias("rows"))
+    comps = materialize(comps, "row-components")
     ids = keyed.select("__key", "doc_id").distinct()
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__key", "rows")).alias("first")
-    kept = materialize(comps.join(ids, "__key").groupBy("component").agg(first).select("first.__key", "first.rows"), "kept-rows")
-    out = keyed.join(kept.where("rows = 1"), "__key", "left_semi").select(*docs.columns).toDF(*names)
-    again = kept.where("rows > 1")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__key")).alias("first")
+    kept = comps.join(ids, "__key").groupBy("component").agg(first).select("first.__key")
+    other = materialize(comps.join(kept, "__key", "left_anti").select("__key"), "dropped-keys")
+    again = materialize(comps.where("rows > 1").join(kept, "__key", "left_semi").select("__key"), "repeated-keys")
+    out = keyed.join(_listed(other.unionByName(again)), "__key", "left_anti").select(*docs.columns).toDF(*names)
     if again.isEmpty():
         return out
     row = F.min(F.struct(*docs.columns)).alias("row")
-    return out.unionByName(keyed.join(again, "__key", "left_semi").groupBy("__key").agg(row).select("row.*").toDF(*names))
+    return out.unionByName(keyed.join(_listed(again), "__key", "left_semi").groupBy("__key").agg(row).select("row.*").toDF(*names))
+
+
+#: Keys of 8 bytes that a stage may broadcast, so that texts need not be shuffled to be filtered.
+BROADCAST_KEYS = 4_000_000
+
+
+def _listed(keys: DataFrame) -> DataFrame:
+    return F.broadcast(keys) if keys.count() <= BROADCAST_KEYS else keys
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
