@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .prep import Graph, arcs
@@ -107,6 +108,35 @@ def principal_angle(g: Graph, a: DataFrame, b: DataFrame) -> float:
     return float(np.arccos(np.clip(np.linalg.svd(one @ m[:2, 2:] @ two.T, compute_uv=False).min(), -1, 1)))
 
 
+_COSTS = ("numTasks", "executorRunTime", "executorCpuTime", "inputBytes", "shuffleReadBytes", "shuffleWriteBytes", "memoryBytesSpilled", "diskBytesSpilled", "peakExecutionMemory")
+_COST_SCHEMA = "stage long, tasks long, run_ms long, cpu_ms long, input_bytes long, shuffle_read_bytes long, shuffle_write_bytes long, memory_spill_bytes long, disk_spill_bytes long, peak_memory_bytes long"
+
+
+def spark_cost(spark: SparkSession, run: Callable[[], object]) -> DataFrame:
+    """A row for each stage that ``run`` executed: tasks, times, bytes read, shuffled and spilled, peak execution memory.
+
+    The session keeps the figures of its last ``spark.ui.retainedStages`` stages (1000 by default). A run that reaches
+    that number raises, as some of its stages may be gone. Stages that Spark skipped have no row; nothing else may run
+    in the session meanwhile.
+    """
+    sc = spark.sparkContext
+    store, bus = sc._jsc.sc().statusStore(), sc._jsc.sc().listenerBus()
+
+    def stages():
+        bus.waitUntilEmpty()
+        found = store.stageList(None, False, False, sc._gateway.new_array(sc._gateway.jvm.double, 0), sc._jvm.java.util.ArrayList())
+        return [found.apply(i) for i in range(found.size())]
+
+    before = max((s.stageId() for s in stages()), default=-1)
+    run()
+    own = [s for s in stages() if s.stageId() > before]
+    if len(own) >= int(sc.getConf().get("spark.ui.retainedStages", "1000")):
+        raise ValueError("the run has more stages than spark.ui.retainedStages keeps")
+    rows = [(s.stageId(), *[int(getattr(s, c)()) for c in _COSTS]) for s in own if s.status().toString() != "SKIPPED"]
+    rows = [(*r[:3], r[3] // 1_000_000, *r[4:]) for r in rows]  # CPU times come in nanoseconds
+    return spark.createDataFrame(sorted(rows), _COST_SCHEMA)
+
+
 def cost_model(n: int, m: int, s: int, levels: int, gamma: float = 1.0) -> list[tuple[str, float, float, float, float]]:
     """(phase, work, depth, operations a byte moved, extra numbers kept) by the usual work-depth counts."""
     log = math.log2(max(n, 2))

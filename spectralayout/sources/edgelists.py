@@ -51,6 +51,17 @@ def write_coords(coords: DataFrame, path: str, form: str = "parquet") -> None:
     coords.write.mode("overwrite").format(form).save(path)
 
 
+def write_bucketed(rows: DataFrame, table: str, path: str, buckets: int, by: str = "src") -> DataFrame:
+    """Rows as a table dealt by ``by`` into sorted buckets: joins and aggregates on that column then need no shuffle.
+
+    Rows are dealt before they are written, so that each bucket is one file. A column in which one value holds most
+    rows makes one large file; its rows stay whole.
+    """
+    dealt = rows.repartition(buckets, by)
+    dealt.write.bucketBy(buckets, by).sortBy(by).option("path", path).mode("overwrite").saveAsTable(table)
+    return rows.sparkSession.table(table)
+
+
 def write_graphml(edges: DataFrame, coords: DataFrame, path: str) -> None:
     """One XML element a line, nodes with their places and edges, to be framed by the reader's header and footer."""
     node = coords.select(F.format_string('<node id="n%d"><data key="x">%s</data><data key="y">%s</data></node>', "vid", F.col("x").cast("string"), F.col("y").cast("string")).alias("value"))
