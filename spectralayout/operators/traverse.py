@@ -252,12 +252,13 @@ def bfs_per_task(g: Graph, sources: list[int], most_edges: int = LOCAL_EDGES) ->
     The arrays are broadcast, so the graph must have at most ``most_edges`` edges; ``block_distances`` has no such bound.
     """
     spark, c = g.edges.sparkSession, Csr.of(g, most_edges)
-    bc = spark.sparkContext.broadcast(c)
+    bc = spark.sparkContext.broadcast(vars(c))  # plain values: a broadcast names its classes, and workers need not have the package
 
     def run(batches):
+        own = Csr(**bc.value)
         for batch in batches:
             for v in batch.column(0).to_pylist():
-                d = bc.value.bfs(v)
+                d = own.bfs(v)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(d), v)), pa.array(np.arange(len(d))), pa.array(d)], names=["source", "vid", "dist"])
 
     own = spark.createDataFrame([(int(v),) for v in dict.fromkeys(sources)], "source long").repartition(max(1, len(set(sources))))
