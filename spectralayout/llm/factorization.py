@@ -164,7 +164,7 @@ def _descend(known: np.ndarray, place: np.ndarray, doc: np.ndarray, y: np.ndarra
 
 def _score(model_bc, keep: list[str], text: str):
     def run(batches):
-        model = model_bc.value
+        model = FactorizationMachine(**model_bc.value)
         index = np.full(1 << BITS, -1, np.int64)
         index[model.known] = np.arange(len(model.known))
         for batch in batches:
@@ -201,5 +201,5 @@ def score_toxicity(docs: DataFrame, model: FactorizationMachine, keep: list[str]
     """``keep`` columns and ``toxic_score``; a kept column of that name is replaced."""
     keep = [c for c in keep if c.lower() != "toxic_score"]
     base, own_text = carried(docs, keep, text)
-    bc = docs.sparkSession.sparkContext.broadcast(model)
+    bc = docs.sparkSession.sparkContext.broadcast(vars(model))  # plain values: a broadcast names its classes, and workers need not have the package
     return base.mapInArrow(_score(bc, keep, own_text), T.StructType([T.StructField(c, base.schema[c].dataType) for c in keep] + [T.StructField("toxic_score", T.DoubleType())]))
