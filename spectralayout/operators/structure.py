@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import materialize
+from . import packed
 from .prep import Graph, arcs
 from .traverse import bfs
 
@@ -55,6 +56,8 @@ def eccentricity(g: Graph, v: int) -> tuple[int, int]:
 
 def diameter_bound(g: Graph, v: int = 0, sweeps: int = 2) -> int:
     """A lower bound of the diameter: each sweep starts where the last one ended."""
+    if packed.fits(g):
+        return max([0, *packed.sweeps(g, v, sweeps)])
     best = 0
     for _ in range(sweeps):
         far, v = eccentricity(g, v)
