@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..storage import materialize
 from . import packed
 from .prep import Graph, arcs
-from .traverse import bfs
+from .traverse import bfs, local
 
 
 def degree_histogram(g: Graph) -> DataFrame:
@@ -24,6 +24,8 @@ def adjacency(g: Graph) -> DataFrame:
 
 def triangles(g: Graph) -> DataFrame:
     """(a, b, c), a < b < c. Each edge points to its end of larger degree, which leaves no vertex more than sqrt(2m) to pair."""
+    if not local(g) and g.m <= packed.TRIANGLE_EDGES:
+        return packed.triangles(g)
     deg = g.vertices.select("vid", "deg")
     e = g.edges.select("src", "dst").join(deg.withColumnsRenamed({"vid": "src", "deg": "ds"}), "src").join(deg.withColumnsRenamed({"vid": "dst", "deg": "dd"}), "dst")
     up = F.struct("ds", "src") < F.struct(F.col("dd").alias("ds"), F.col("dst").alias("src"))
